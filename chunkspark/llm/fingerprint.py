@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from chunkspark.session import materialise
 
-GRAM, SPAN, PIECE_CHARS, POSITION_BITS = 5, 16, 16, 24
+GRAM, SPAN, PIECE_CHARS, POSITION_BITS = 4, 10, 16, 24
 _LOW = (1 << POSITION_BITS) - 1
 _HIGH = (1 << (63 - POSITION_BITS)) - 1
 #: Buckets of neighbours: one short row each, so a table of them is at most a few MB.

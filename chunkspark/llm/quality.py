@@ -172,7 +172,7 @@ def fit(x: np.ndarray, y: np.ndarray, trees: int = 80, depth: int = 4, rate: flo
                 feature[i], limit[i] = f, float(cuts[f][b])
                 left[i], right[i] = leaf(), leaf()
                 shift[k] = len(later)
-                later[len(later)], later[len(later) + 1] = left[i], right[i]
+                later |= {len(later): left[i], len(later) + 1: right[i]}
             if not later:
                 for k, i in open_.items():
                     margin[node == k] += value[i]
