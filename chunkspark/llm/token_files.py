@@ -15,10 +15,13 @@ are ordered by their text; extra columns are ignored; an empty table gives no ro
 from __future__ import annotations
 
 import json
+import os
 import struct
 import uuid
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -27,35 +30,101 @@ import xxhash
 import zstandard
 from pyspark.sql import DataFrame, functions as F
 
+from chunkspark.llm.words import FOLD, pieces, span_hashes, spans
 from chunkspark.session import materialise, shared_dir
 
 #: Fixed values of the seekable zstandard format.
 SKIPPABLE, INDEX, SEEKABLE = 0x184D2A5E, 0x184D2A50, 0x8F92EAB1
 FRAME_BYTES = 1 << 20
-_CACHE = 200_000
+_CACHE = 400_000
+
+
+_BREAKS = np.ones(256, bool)
+_BREAKS[[0x20, 0x0A]] = False
+_MARK = np.zeros(256, bool)
+_MARK[list(b",.!?*%$#&|;:)")] = True
+_LETTER = np.zeros(256, bool)
+_LETTER[0x61:0x7B] = True
 
 
 class Encoder:
-    """Ids of texts by a tokenizer whose tokens never cross a blank or line feed: each run between them is
-    encoded once and kept while the cache has room."""
+    """Ids of texts by a tokenizer that lower-cases and whose tokens never cross a blank, a line feed, or the border
+    between an ASCII letter and a mark other than the apostrophe.
+
+    Texts are cut at these places, lower-cased as to ASCII, and the pieces told apart by 64-bit hashes. The ids of known
+    pieces lie in one flat array, from which numpy puts texts together; what is new goes through the
+    tokenizer, once per worker while the cache has room, else once per call."""
 
     def __init__(self, path: str):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # one task, one core
         from tokenizers import Tokenizer
 
-        self._tokenizer, self._held = Tokenizer.from_file(path), {}
-
-    def __call__(self, texts: list[str]) -> list[np.ndarray]:
-        held = self._held
-        runs = [t.replace("\n", " ").split(" ") for t in texts]
-        new = list({w for r in runs for w in r if w not in held})
-        if len(held) + len(new) > _CACHE:
-            held.clear()
-            new = list({w for r in runs for w in r})
-        for i in range(0, len(new), 20_000):
-            part = new[i : i + 20_000]
-            for w, e in zip(part, self._tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                held[w] = np.array(e.ids, "<u4").tobytes()
-        return [np.frombuffer(b"".join([held[w] for w in r]), "<u4") for r in runs]
+        self._tokenizer, self._slots = Tokenizer.from_file(path), {}
+        self._places, self._sizes, self._flat, self._used = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64), np.zeros(1 << 18, np.uint32), 0
+
+    def _learn(self, hashes: list[int], texts: list[str]) -> None:
+        found = []
+        for i in range(0, len(texts), 2000):
+            found += [e.ids for e in self._tokenizer.encode_batch_fast(texts[i : i + 2000], add_special_tokens=False)]
+        sizes = np.fromiter(map(len, found), np.int64, len(found))
+        flat = np.fromiter(chain.from_iterable(found), np.uint32, int(sizes.sum()))
+        n, m = len(self._slots), len(found)
+        if n + m > len(self._places):
+            grow = max(2 * len(self._places), n + m)
+            self._places, self._sizes = np.resize(self._places, grow), np.resize(self._sizes, grow)
+        if self._used + len(flat) > len(self._flat):
+            self._flat = np.resize(self._flat, max(2 * len(self._flat), self._used + len(flat)))
+        self._places[n : n + m] = self._used + np.cumsum(sizes) - sizes
+        self._sizes[n : n + m] = sizes
+        self._flat[self._used : self._used + len(flat)] = flat
+        self._used += len(flat)
+        self._slots.update(zip(hashes, range(n, n + m), strict=True))
+
+    @staticmethod
+    def _cut(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Start and end of each piece: runs between breaks, with up to four trailing marks cut off after a letter."""
+        starts, ends = spans(data, offsets, _BREAKS)
+        stem = ends.copy()
+        for _ in range(4):
+            more = (stem > starts + 1) & _MARK[data[np.maximum(stem - 1, 0)]]
+            stem -= more
+        cut = (stem < ends) & _LETTER[data[np.maximum(stem - 1, 0)]]
+        at = np.arange(len(starts)) + np.cumsum(cut) - cut
+        s, e = np.empty(len(starts) + int(cut.sum()), np.int64), np.empty(len(starts) + int(cut.sum()), np.int64)
+        s[at], e[at] = starts, np.where(cut, stem, ends)
+        s[at[cut] + 1], e[at[cut] + 1] = stem[cut], ends[cut]
+        return s, e
+
+    def __call__(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all documents of a batch, and the place of each document's first one (one entry more)."""
+        data = FOLD[data]
+        starts, ends = self._cut(data, offsets)
+        hashes = span_hashes(data, starts, ends)
+        keys, at, inverse = np.unique(hashes, return_index=True, return_inverse=True)
+        slots, used, names = self._slots, self._used, keys.tolist()
+        slot = list(map(slots.get, names))
+        new = [i for i, k in enumerate(slot) if k is None]
+        if new:
+            raw, where = data.tobytes(), at[new]
+            self._learn([names[i] for i in new], [raw[a:b].decode("utf-8", "surrogatepass") for a, b in zip(starts[where].tolist(), ends[where].tolist(), strict=True)])
+            for i in new:
+                slot[i] = slots[names[i]]
+        slot = np.array(slot, np.int64)[inverse]
+        sizes = self._sizes[slot]
+        upto = np.cumsum(sizes)
+        total = int(upto[-1]) if len(upto) else 0
+        ids = self._flat[np.repeat(self._places[slot] - (upto - sizes), sizes) + np.arange(total)]
+        if new and len(slots) > _CACHE:  # no more room: forget what this batch brought
+            self._used = used
+            for i in new:
+                del slots[names[i]]
+        return ids, np.concatenate([[0], upto])[np.searchsorted(starts, offsets)]
+
+
+@lru_cache(1)
+def encoder(path: str) -> Encoder:
+    """One encoder per worker process; its caches outlive a task."""
+    return Encoder(path)
 
 
 class FrameWriter:
@@ -134,19 +203,19 @@ def write(docs: DataFrame, tokenizer_file: str, folder: str, end_id: int = 2) ->
     rows = rows.repartitionByRange(*keys[:2]).sortWithinPartitions(*keys).select("doc_id", "text", F.spark_partition_id().alias("part"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = Encoder(tokenizer_file)
+        encode = encoder(tokenizer_file)
         fs, base = _opened(folder)
         fs.create_dir(base, recursive=True)
         part, sink, writer, draft = None, None, None, f"{base}/.{uuid.uuid4().hex}"
         for batch in batches:
-            for i in range(0, len(batch), 256):
-                ids, texts = batch.column(0).slice(i, 256).to_pylist(), batch.column(1).slice(i, 256).to_pylist()
+            for row, data, offsets in pieces(batch.column(1), 3 << 20):
                 if writer is None:
                     part = batch.column(2)[0].as_py()
                     sink = fs.open_output_stream(draft)
                     writer = FrameWriter(sink.write)
-                for doc_id, own in zip(ids, encode(texts), strict=True):
-                    writer.add(doc_id, np.append(own, np.uint32(end_id)))
+                ids, first = encode(data, offsets)
+                for k, doc_id in enumerate(batch.column(0).slice(row, len(offsets) - 1).to_pylist()):
+                    writer.add(doc_id, np.append(ids[first[k] : first[k + 1]], np.uint32(end_id)))
         if writer is not None:
             n_docs, n_ids = writer.close()
             sink.close()

@@ -78,6 +78,13 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, table: np.ndarray, fold:
     (one entry more than documents)."""
     if fold:
         data = FOLD[data]
+    starts, ends = spans(data, offsets, table)
+    first = np.searchsorted(starts, offsets)
+    return span_hashes(data, starts, ends), starts, ends, first
+
+
+def spans(data: np.ndarray, offsets: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Start and end of each run of bytes that the table accepts; runs end with their document."""
     inside = table[data]
     before = np.zeros(len(data) + 1, bool)
     before[1:] = inside
@@ -91,15 +98,18 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, table: np.ndarray, fold:
         after[-1] = False
     cuts = offsets[(offsets > 0) & (offsets <= len(data))] - 1
     after[cuts] = False
-    ends = np.flatnonzero(inside & ~after) + 1
-    first = np.searchsorted(starts, offsets)
+    return starts, np.flatnonzero(inside & ~after) + 1
+
+
+def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Hash of each of the ascending, disjoint spans."""
     out = np.empty(len(starts), _U)
     i = 0
     with np.errstate(over="ignore"):
         while i < len(starts):
             j = max(i + 1, int(np.searchsorted(ends, starts[i] + _SEGMENT, "right")))
             a, b = int(starts[i]), int(ends[j - 1])
-            if b - a > _SEGMENT:  # one word longer than a segment
+            if b - a > _SEGMENT:  # one span longer than a segment
                 h = _U(0)
                 for k in range(a, b, _SEGMENT):
                     part = data[k : min(b, k + _SEGMENT)].astype(_U) + _U(1)
@@ -111,8 +121,7 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, table: np.ndarray, fold:
                 s, e = starts[i:j] - a, ends[i:j] - a
                 out[i:j] = (run[e] - run[s]) * _DOWN[s]
             i = j
-        out = mix(out + (ends - starts).astype(_U) * _U(0x9E3779B97F4A7C15))
-    return out, starts, ends, first
+        return mix(out + (ends - starts).astype(_U) * _U(0x9E3779B97F4A7C15))
 
 
 def gram_hashes(words: np.ndarray, n: int) -> np.ndarray:
