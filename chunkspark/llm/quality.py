@@ -67,8 +67,7 @@ def statistics(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         for c in range(N_CLASSES):
             out[full, c] = np.add.reduceat(kinds == c, offsets[:-1][full], dtype=np.int64) / size[full]
     hashes, starts, ends, first = word_hashes(data, offsets, NOT_SPACE)
-    _, ls, le, lfirst = word_hashes(data, offsets, _LINE, fold=False)
-    lines = word_hashes(data, offsets, _LINE)[0]
+    lines, ls, le, lfirst = word_hashes(data, offsets, _LINE, fold=False)
     lengths = ends - starts
     upper = (data[starts] >= 0x41) & (data[starts] < 0x5B) if len(starts) else np.zeros(0, bool)
     tail = _CLASS[data[ends - 1]] if len(ends) else np.zeros(0, np.uint8)
