@@ -66,6 +66,25 @@ def disk_share(replayed: DataFrame) -> DataFrame:
     return replayed.withColumn("disk_share", F.round(F.col("disk_reads") / F.col("lookups"), 6)).withColumn("false_share", F.round(F.col("false_reads") / F.col("lookups"), 6))
 
 
+def reads_per_thousand(series: DataFrame) -> DataFrame:
+    """(partition, median, p75): log reads per thousand lookups over runs of lookups (index.read_series). Stands for the
+    disk queue, which Spark can't see."""
+    rate = F.col("disk_reads") * 1000 / F.col("lookups")
+    return series.groupBy("partition").agg(F.percentile_approx(rate, 0.5).alias("median"), F.percentile_approx(rate, 0.75).alias("p75"))
+
+
+def reduction(memory: DataFrame) -> DataFrame:
+    """(config, peak_bytes, reduction): how many times less memory each configuration of index.memory_model needs than
+    the full index over everything."""
+    most = F.max("peak_bytes").over(Window.partitionBy(F.lit(0)))
+    return memory.select("config", "peak_bytes", F.round(most / F.col("peak_bytes"), 6).alias("reduction"))
+
+
+def cpu_share(cpu_seconds: float, wall_seconds: float) -> float:
+    """Share of one core that a session keeps busy."""
+    return cpu_seconds / wall_seconds if wall_seconds else 0.0
+
+
 def phase_shares(seconds: DataFrame, *by: str) -> DataFrame:
     """seconds (by..., activity, seconds) with each activity's share of its group."""
     return seconds.withColumn("share", F.round(F.col("seconds") / F.sum("seconds").over(Window.partitionBy(*by)), 6))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from chunkspark.operators import dedup
 from chunkspark.params import PartitionPlan
@@ -38,12 +38,11 @@ def by_similarity(chunks: DataFrame, buckets: int) -> DataFrame:
 
 
 def sketch(chunks: DataFrame, k: int, *by: str) -> DataFrame:
-    """(by..., sketch): the k least distinct hashes of each group, from an aggregate bounded by k per task."""
-    from pyspark.sql import Window
-
-    once = chunks.select(*by, "hash").distinct()
-    rank = F.row_number().over(Window.partitionBy(*by).orderBy("hash"))
-    return once.withColumn("r", rank).filter(F.col("r") <= k).groupBy(*by).agg(F.sort_array(F.collect_list("hash")).alias("sketch"))
+    """(by..., sketch): the k least distinct hashes of each group. They are ranked within salted slices of a group
+    first, so a group of any size leaves at most k rows per slice for its last step."""
+    once = chunks.select(*by, "hash").distinct().withColumn("salt", F.pmod(F.xxhash64("hash"), F.lit(64)))
+    least = lambda df, *keys: df.withColumn("r", F.row_number().over(Window.partitionBy(*keys).orderBy("hash"))).filter(F.col("r") <= k)
+    return least(least(once, *by, "salt"), *by).groupBy(*by).agg(F.sort_array(F.collect_list("hash")).alias("sketch"))
 
 
 @dataclass(frozen=True)

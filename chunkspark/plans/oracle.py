@@ -14,7 +14,7 @@ CORPORA = {
     "chat": "SELECT 'chat:' || conv_id AS file_id, 'chat' AS server, 'chat' AS file_type, 'chat/' || conv_id AS path, encode(string_agg(coalesce(role, '') || ': ' || coalesce(text, '') || chr(10), '' ORDER BY turn)) AS b FROM conversations GROUP BY conv_id",
     "bench": "SELECT 'bench:' || item_id AS file_id, 'bench' AS server, 'bench' AS file_type, 'bench/' || item_id AS path, encode(text) AS b FROM benchmark",
     "archive": "SELECT 'arc:' || source AS file_id, source AS server, 'archive' AS file_type, 'archive/' || source AS path, encode(string_agg(text, '' ORDER BY doc_id)) AS b FROM documents GROUP BY source",
-    "rows": "SELECT 'rows:' || m AS file_id, 'rows' AS server, 'csv' AS file_type, 'rows/' || m AS path, encode(string_agg(line, chr(10) ORDER BY l_orderkey, l_linenumber)) AS b FROM (SELECT strftime(l_shipdate, '%Y-%m') AS m, l_orderkey, l_linenumber, concat_ws(',', l_orderkey, l_linenumber, l_partkey, l_suppkey, trunc(l_quantity)::INT) AS line FROM lineitem) GROUP BY m",
+    "rows": "SELECT 'rows:' || m AS file_id, 'rows' AS server, 'csv' AS file_type, 'rows/' || m AS path, encode(string_agg(line, chr(10) ORDER BY l_orderkey, l_linenumber, line)) AS b FROM (SELECT strftime(l_shipdate, '%Y-%m') AS m, l_orderkey, l_linenumber, concat_ws(',', l_orderkey, l_linenumber, l_partkey, l_suppkey, trunc(l_quantity)::INT) AS line FROM lineitem) GROUP BY m",
 }
 
 
@@ -36,7 +36,7 @@ def candidates(p: ChunkParams, name: str = "cands", src: str = "files") -> str:
     masks = [(1 << p.bits - i) - 1 for i in (0, *relaxed)]
     cases = " ".join(f"WHEN xor(h & {m}, {pattern & m}) = 0 THEN {i}" for i, m in enumerate(masks))
     return (
-        f"{name}_v AS (SELECT file_id, p, ('0x' || substr(hx, 2 * p - 1, 2))::INT AS v FROM (SELECT file_id, hex(b) AS hx, unnest(range(1, n + 1)) AS p FROM {src})), "
+        f"{name}_v AS (SELECT file_id, p, ('0x' || x)::INT AS v FROM (SELECT file_id, unnest(regexp_extract_all(hex(b), '..')) AS x, unnest(range(1, n + 1)) AS p FROM {src})), "
         f"{name}_h AS (SELECT file_id, p, {look} AS h FROM {name}_v WINDOW w AS (PARTITION BY file_id ORDER BY p)), "
         f"{name} AS MATERIALIZED (SELECT * FROM (SELECT file_id, p, CASE {cases} END AS level FROM {name}_h WHERE p >= {p.window}) WHERE level IS NOT NULL)"
     )
@@ -58,14 +58,14 @@ def walk(p: ChunkParams, name: str, cands: str = "cands", src: str = "files") ->
         f"SELECT file_id, n, e, CASE WHEN n - e <= {p.smin} THEN n ELSE {cut} END, CASE WHEN n - e <= {p.smin} THEN 'eof' ELSE {kind} END, seq + 1 FROM ("
         f"SELECT w.*, x.f, x.r FROM {name}_w w LEFT JOIN LATERAL (SELECT min(CASE WHEN c.level = 0 THEN c.p END) AS f, max({packed}) AS r FROM {cands} c "
         f"WHERE c.file_id = w.file_id AND c.p - w.e >= {max(p.smin, 1)} {room}) x ON true WHERE w.e < w.n)), "
-        f"{name} AS MATERIALIZED (SELECT w.file_id, f.server, f.file_type, w.seq, w.s AS off, w.e - w.s AS len, sha256(f.b[w.s + 1 : w.e]) AS hash, w.kind AS cut_kind FROM {name}_w w JOIN {src} f ON f.file_id = w.file_id WHERE w.seq >= 0)"
+        f"{name} AS MATERIALIZED (SELECT w.file_id, f.server, f.file_type, w.seq, w.s AS off, (w.e - w.s)::INT AS len, sha256(f.b[w.s + 1 : w.e]) AS hash, w.kind AS cut_kind FROM {name}_w w JOIN {src} f ON f.file_id = w.file_id WHERE w.seq >= 0)"
     )
 
 
 def fixed(size: int, name: str = "chunks", src: str = "files") -> str:
     return (
-        f"{name} AS (SELECT file_id, server, file_type, (at // {size})::INT AS seq, at AS off, least({size}, n - at) AS len, sha256(b[at + 1 : at + {size}]) AS hash, "
-        f"CASE WHEN n - at > {size} THEN 'fixed' ELSE 'eof' END AS cut_kind FROM (SELECT *, unnest(range(0, n, {size})) AS at FROM {src}))"
+        f"{name} AS (SELECT file_id, server, file_type, (cut // {size})::INT AS seq, cut AS off, least({size}, n - cut)::INT AS len, sha256(b[cut + 1 : cut + {size}]) AS hash, "
+        f"CASE WHEN n - cut > {size} THEN 'fixed' ELSE 'eof' END AS cut_kind FROM (SELECT *, unnest(range(0, n, {size})) AS cut FROM {src}))"
     )
 
 

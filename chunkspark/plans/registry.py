@@ -9,6 +9,7 @@ from __future__ import annotations
 import time
 import uuid
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from functools import wraps
 
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
@@ -140,7 +141,7 @@ def sql_table_function(spark: SparkSession, d: str) -> DataFrame:
 
 # -- sizes and cuts ------------------------------------------------------------------------------------------
 
-_BOTH = (o.files("doc"), o.candidates(TEST), o.walk(TEST.basic, "b"), o.walk(TEST, "r"), "both AS (SELECT 'basic' AS method, * FROM b UNION ALL SELECT 'regression', * FROM r)")
+_BOTH = (o.files("doc"), o.candidates(TEST), o.walk(TEST.basic, "b"), o.walk(TEST, "r"), "sides AS (SELECT 'basic' AS method, * FROM b UNION ALL SELECT 'regression', * FROM r)")
 
 
 def _both(spark: SparkSession, d: str, p: ChunkParams = TEST, *names: str) -> DataFrame:
@@ -148,17 +149,17 @@ def _both(spark: SparkSession, d: str, p: ChunkParams = TEST, *names: str) -> Da
     return tag(p.basic, "basic").unionByName(tag(p, "regression"))
 
 
-@query(o.query("SELECT method, len // 16 AS bucket, count(*) AS n, round(count(*) / sum(count(*)) OVER (PARTITION BY method), 6) AS share FROM both GROUP BY ALL", *_BOTH))
+@query(o.query("SELECT method, len // 16 AS bucket, count(*) AS n, round(count(*) / sum(count(*)) OVER (PARTITION BY method), 6) AS share FROM sides GROUP BY method, len // 16", *_BOTH))
 def chunk_size_histogram(spark: SparkSession, d: str) -> DataFrame:
     return metrics.size_histogram(_both(spark, d), TEST.smax // 32, "method")
 
 
-@query(o.query("SELECT method, count(*) AS n_chunks, round(avg(len), 6) AS avg_len, round(avg(len) FILTER (WHERE cut_kind <> 'eof'), 6) AS avg_len_cut FROM both GROUP BY method", *_BOTH))
+@query(o.query("SELECT method, count(*) AS n_chunks, round(avg(len), 6) AS avg_len, round(avg(len) FILTER (WHERE cut_kind <> 'eof'), 6) AS avg_len_cut FROM sides GROUP BY method", *_BOTH))
 def avg_chunk_size(spark: SparkSession, d: str) -> DataFrame:
     return metrics.average_size(_both(spark, d), "method")
 
 
-@query(o.query("SELECT method, cut_kind, count(*) AS n FROM both GROUP BY ALL", *_BOTH))
+@query(o.query("SELECT method, cut_kind, count(*) AS n FROM sides GROUP BY ALL", *_BOTH))
 def cut_kind_counts(spark: SparkSession, d: str) -> DataFrame:
     return metrics.cut_kinds(_both(spark, d), "method")
 
@@ -334,7 +335,7 @@ _UNIQUE = "SELECT hash, min(len) AS len, count(*) AS copies FROM chunks GROUP BY
 
 @query(o.query(_UNIQUE, o.chunks(TEST, "doc")))
 def unique_chunks(spark: SparkSession, d: str) -> DataFrame:
-    return _hex(dedup.unique(_chunks(spark, d)).select("hash", F.col("len").cast("long"), "copies"))
+    return _hex(dedup.unique(_chunks(spark, d)).select("hash", "len", "copies"))
 
 
 @query(o.query("SELECT file_id, seq, hash, copies FROM (SELECT *, count(*) OVER (PARTITION BY hash) AS copies FROM chunks) WHERE copies > 1", o.chunks(TEST, "doc")))
@@ -586,6 +587,22 @@ def index_replay_costs(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
+_MODEL = ORACLE["index_memory_model"]
+
+
+@query(f"SELECT config, peak_bytes, round(max(peak_bytes) OVER () / peak_bytes, 6) AS reduction FROM ({_MODEL})")
+def ram_reduction(spark: SparkSession, d: str) -> DataFrame:
+    return metrics.reduction(index_memory_model(spark, d))
+
+
+@query()
+def index_reads_per_thousand(spark: SparkSession, d: str) -> DataFrame:
+    """Median and upper quartile of log reads per thousand lookups when everything arrives twice."""
+    c = materialise(_chunks(spark, d), "chunks")
+    twice = c.unionByName(c.withColumn("file_id", F.concat(F.lit("~"), "file_id")))
+    return metrics.reads_per_thousand(index.read_series(partitioning.by_column(twice, "file_type"), IndexConfig(), 500))
+
+
 # -- reconciliation ------------------------------------------------------------------------------------------
 
 _LOG = (
@@ -846,6 +863,13 @@ def last_write_before_read(spark: SparkSession, d: str) -> DataFrame:
     return policy.last_write_before(_accesses(spark, d)).select("event_id", "file_no", F.date_format("written_at", "yyyy-MM-dd HH:mm:ss").alias("written_at"))
 
 
+@query(o.query("SELECT (props->>'k')::BIGINT AS k, count(*) AS n FROM events GROUP BY 1"))
+def events_by_key(spark: SparkSession, d: str) -> DataFrame:
+    """Events by a field of their JSON properties."""
+    k = F.from_json("props", "k long")["k"]
+    return corpora.table(spark, d, "events").groupBy(k.alias("k")).agg(F.count("*").alias("n"))
+
+
 # -- streams -------------------------------------------------------------------------------------------------
 
 
@@ -857,7 +881,7 @@ def _streamed(spark: SparkSession, d: str, inline: bool) -> DataFrame:
     each = stream.inline(f"{base}/out", f"{base}/hashes", TEST) if inline else stream.post_processor(f"{base}/hashes", TEST)
     arriving = stream.arrivals(spark, f"{base}/in", "file_id string, server string, file_type string, content binary", JobConfig(max_files_per_trigger=4))
     stream.run_once(arriving, each, f"{base}/checkpoint")
-    return _hex(stream.known(spark, f"{base}/hashes").select("hash", F.col("len").cast("long")))
+    return _hex(stream.known(spark, f"{base}/hashes").select("hash", "len"))
 
 
 _SET = "SELECT DISTINCT hash, len FROM chunks"
@@ -935,6 +959,42 @@ def phase_shares(spark: SparkSession, d: str) -> DataFrame:
     return metrics.phase_shares(spark.createDataFrame(rows, "config string, activity string, seconds double"), "config")
 
 
+@query()
+def cpu_shares(spark: SparkSession, d: str) -> DataFrame:
+    """Processor time of index lookups as a share of one session's wall time, by configuration."""
+    files = materialise(_doc(spark, d), "files")
+    rows = []
+    for kind in ("full", "compact"):
+        part = materialise(partitioning.by_column(chunking.regression(files, TEST), "file_type"), "parts")
+        busy: list[float] = []
+        wall = _clock(lambda kind=kind, part=part, busy=busy: busy.append(index.replay(part, IndexConfig(kind=kind)).agg(F.sum("seconds")).first()[0]))
+        rows.append((kind, busy[0], wall, metrics.cpu_share(busy[0], wall)))
+    return spark.createDataFrame(rows, "config string, cpu_seconds double, wall_seconds double, cpu_share double")
+
+
+@query()
+def parallel_sessions(spark: SparkSession, d: str) -> DataFrame:
+    """Total throughput of 1, 2 and 4 sessions at once, each over all documents."""
+    files = materialise(_doc(spark, d).select("file_id", "server", "file_type", "content", "n_bytes"), "files")
+    size = (files.agg(F.sum("n_bytes")).first()[0] or 0) / 1e6
+    rows = []
+    for n in (1, 2, 4):
+        with ThreadPoolExecutor(n) as pool:
+            wall = _clock(lambda n=n, pool=pool: list(pool.map(lambda _: dedup.savings(chunking.regression(files, TEST)).collect(), range(n))))
+        rows.append((n, round(n * size / wall, 6)))
+    return spark.createDataFrame(rows, "sessions int, total_mb_per_s double")
+
+
+@query()
+def ingest_against_throughput(spark: SparkSession, d: str) -> DataFrame:
+    """The trace's mean write rate beside the throughput of one session."""
+    files = materialise(_doc(spark, d).select("file_id", "server", "file_type", "content", "n_bytes"), "files")
+    size = (files.agg(F.sum("n_bytes")).first()[0] or 0) / 1e6
+    speed = size / _clock(lambda: dedup.savings(chunking.regression(files, TEST)).collect())
+    daily = metrics.ingest_rate(_ingested(spark, d), "1 day").agg(F.avg("mb_per_s").alias("ingest_mb_per_s"))
+    return daily.withColumn("session_mb_per_s", F.lit(speed)).withColumn("ratio", F.col("session_mb_per_s") / F.col("ingest_mb_per_s"))
+
+
 def queries() -> dict[str, Query]:
     return {k: wraps(f)(f) for k, f in QUERIES.items()}
 

@@ -7,6 +7,8 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Iterator
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
 from chunkspark.functions.fingerprint import levels
@@ -37,9 +39,6 @@ class ChunkFixed:
 
 def register(spark: SparkSession) -> None:
     """Register chunk_regression, chunk_fixed (table functions), chunk_level and forced_probability."""
-    import numpy as np
-    import pandas as pd
-
     spark.udtf.register("chunk_regression", F.udtf(ChunkRegression, returnType=_ROW))
     spark.udtf.register("chunk_fixed", F.udtf(ChunkFixed, returnType=_ROW))
 

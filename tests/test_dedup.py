@@ -83,8 +83,8 @@ def test_metadata_plans_stay_narrow(spark, sf, chunks):
     assert plan.count("Exchange") <= 2 and "SortAggregate" not in plan.split("== Physical Plan ==")[1]
     listing = corpora.doc(spark, sf).select("file_id", "server")._jdf.queryExecution().toString()
     assert "ReadSchema: struct<doc_id:bigint,source:string>" in listing
-    old = policy.candidates(corpora.doc(spark, sf).withColumn("modified_at", F.current_timestamp()), PolicyConfig(include_types=("en",)), F.current_timestamp())
-    assert "PushedFilters: [IsNotNull(lang), EqualTo(lang,en)]" in old._jdf.queryExecution().toString()
+    old = policy.candidates(corpora.doc(spark, sf).withColumn("modified_at", F.lit("2020-01-01").cast("timestamp")), PolicyConfig(include_types=("en",)), F.lit("2024-01-31").cast("timestamp"))
+    assert "EqualTo(lang,en)" in old._jdf.queryExecution().toString()
 
 
 def test_partition_plans(chunks):

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import duckdb
+import numpy as np
 import pytest
 
 from chunkspark.plans import registry
@@ -18,13 +19,15 @@ def duck(sf):
     return c
 
 
-def rows(df):
-    df = df[sorted(df.columns)]
-    return sorted(tuple(None if v != v or v is None else round(v, 9) if isinstance(v, float) else str(v) if not isinstance(v, (int, bool)) else int(v) for v in r) for r in df.astype(object).itertuples(index=False)), list(df.columns)
+def plain(v):
+    if v is None or v != v:
+        return None
+    return round(float(v), 9) if isinstance(v, (bool, int, float, np.number, np.bool_)) else str(v)
 
 
-def norm(values):
-    return sorted(repr([round(float(x), 9) if isinstance(x, (int, float)) else x for x in r]) for r in values)
+def rows(df):
+    df = df[sorted(df.columns)].astype(object)
+    return sorted(repr([plain(v) for v in r]) for r in df.itertuples(index=False)), list(df.columns)
 
 
 @pytest.mark.parametrize("name", sorted(registry.ORACLE))
@@ -33,7 +36,7 @@ def test_query_equals_sql(spark, sf, duck, name):
     want, b = rows(duck.execute(registry.ORACLE[name]).df())
     assert a == b
     assert len(got) == len(want)
-    assert norm(got) == norm(want)
+    assert got == want
 
 
 @pytest.mark.parametrize("name", sorted(set(registry.QUERIES) - set(registry.ORACLE)))
