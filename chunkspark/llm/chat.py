@@ -76,7 +76,7 @@ def expand(conversations: DataFrame) -> DataFrame:
 
 def parse(text: Column) -> Column:
     """Array of (role, text) read back from a formatted text."""
-    parts = F.filter(F.split(text, f"(?<!\\\\){CLOSE}"), lambda p: p != "")
+    parts = F.filter(F.split(text, CLOSE), lambda p: p != "")
     body = F.transform(parts, lambda p: F.substr(p, F.lit(len(OPEN) + 1)))
     head = r"(?s)^((?:[^\\\n]|\\.)*)\n(.*)$"
     return F.transform(

@@ -420,7 +420,7 @@ def test_frames_are_independent_and_checked():
 
     out = bytearray()
     w = token_files.FrameWriter(out.extend)
-    held = [np.arange(n, dtype="<u4") for n in (0, 3, 300_000, 1, 250_000, 2)]
+    held = [np.arange(n, dtype="<u4") for n in (0, 3, 300_000, 1, 270_000, 2)]
     for i, ids in enumerate(held):
         w.add(i, ids)
     assert w.close() == (6, sum(map(len, held)))
