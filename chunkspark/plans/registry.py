@@ -149,7 +149,7 @@ def _both(spark: SparkSession, d: str, p: ChunkParams = TEST, *names: str) -> Da
     return tag(p.basic, "basic").unionByName(tag(p, "regression"))
 
 
-@query(o.query("SELECT method, len // 16 AS bucket, count(*) AS n, round(count(*) / sum(count(*)) OVER (PARTITION BY method), 6) AS share FROM sides GROUP BY method, len // 16", *_BOTH))
+@query(o.query("SELECT method, (len // 16)::BIGINT AS bucket, count(*) AS n, round(count(*) / sum(count(*)) OVER (PARTITION BY method), 6) AS share FROM sides GROUP BY method, len // 16", *_BOTH))
 def chunk_size_histogram(spark: SparkSession, d: str) -> DataFrame:
     return metrics.size_histogram(_both(spark, d), TEST.smax // 32, "method")
 
