@@ -94,11 +94,8 @@ TURNS = "conv_id long, turn long, role string, text string, target string"
 
 
 @settings(max_examples=12, deadline=None)
-@given(st.lists(st.tuples(st.sampled_from(["user", "assistant", "a\nb\\", None]), st.one_of(st.none(), st.text(alphabet="<>/s\\[]INST \nSYé", max_size=30))), min_size=1, max_size=6))
-def test_chat_round_trip(turns):
-    from pyspark.sql import SparkSession
-
-    spark = SparkSession.getActiveSession()
+@given(turns=st.lists(st.tuples(st.sampled_from(["user", "assistant", "a\nb\\", None]), st.one_of(st.none(), st.text(alphabet="<>/s\\[]INST \nSYé", max_size=30))), min_size=1, max_size=6))
+def test_chat_round_trip(spark, turns):
     df = spark.createDataFrame([(1, i, r, t, "clash") for i, (r, t) in enumerate(turns)], TURNS)
     got = chat.digest(chat.expand(df)).first()
     said = [t or "" for r, t in turns if r == "assistant"]
@@ -275,11 +272,8 @@ def test_near_duplicates_of_odd_texts(spark, odd):
 
 
 @settings(max_examples=8, deadline=None)
-@given(st.lists(st.tuples(st.integers(0, 30), st.integers(0, 30)), min_size=1, max_size=40))
-def test_components(pairs):
-    from pyspark.sql import SparkSession
-
-    spark = SparkSession.getActiveSession()
+@given(pairs=st.lists(st.tuples(st.integers(0, 30), st.integers(0, 30)), min_size=1, max_size=40))
+def test_components(spark, pairs):
     got = {r["node"]: r["root"] for r in components.components(spark.createDataFrame(pairs, "u long, v long")).collect()}
     parent = {x: x for p in pairs for x in p}
     for _ in parent:
