@@ -69,19 +69,30 @@ def _pair_table(degree: int) -> np.ndarray:
 def _append(first: np.ndarray, second: np.ndarray, n_bytes: int, degree: int) -> np.ndarray:
     """Fingerprints of two adjoining windows joined; n_bytes is the length of the second."""
     low, high = _shift_tables(n_bytes, degree)
-    return low[first & np.uint32(0xFFFF)] ^ high[first >> np.uint32(16)] ^ second
+    at = first.astype(np.intp)  # look-ups by native integers are several times faster
+    return low.take(at & 0xFFFF) ^ high.take(at >> 16) ^ second
+
+
+#: Windows per block, so that a block's arrays stay in a core's cache.
+_BLOCK = 1 << 15
 
 
 def rabin(data: np.ndarray, window: int, degree: int = 31) -> np.ndarray:
     """Fingerprint of each window of uint8 data; entry i covers data[i : i + window]."""
-    if len(data) < window:
-        return np.zeros(0, np.uint32)
-    single = _pair_table(degree)[:256]
-    powers = {1: single[data]}
-    m = 1
+    n = max(0, len(data) - window + 1)
+    out = np.empty(n, np.uint32)
+    for a in range(0, n, _BLOCK):
+        out[a : a + _BLOCK] = _windows(data[a : a + _BLOCK + window - 1], window, degree)
+    return out
+
+
+def _windows(data: np.ndarray, window: int, degree: int) -> np.ndarray:
+    """One block, by doubling."""
+    at = data.astype(np.intp)
+    powers, m = {1: _pair_table(degree)[:256].take(at)}, 1
     while 2 * m <= window:
         h = powers[m]
-        powers[2 * m] = _pair_table(degree)[(data[:-1].astype(np.uint16) << np.uint16(8)) | data[1:]] if m == 1 else _append(h[:-m], h[m:], m, degree)
+        powers[2 * m] = _pair_table(degree).take(at[:-1] << 8 | at[1:]) if m == 1 else _append(h[:-m], h[m:], m, degree)
         m *= 2
     out, done = powers[m], m
     while done < window:
