@@ -52,6 +52,11 @@ def report(spark) -> dict:
             }
     fused = timed(lambda: drain(dedup.unique(chunking.regression(files, TEST))))
     out["fused_chunk_hash_dedup_mb_per_s"] = round(size / fused, 3)
+    large = corpora.rand(spark, 512, 1 << 20)
+    large = materialise(large.select("file_id", "server", "file_type", "content", "n_bytes"), "large")
+    for name, p in (("small_chunks", TEST), ("production_chunks", PROD)):
+        spent = timed(lambda p=p: drain(dedup.unique(chunking.regression(large, p))))
+        out[f"steady_{name}_mb_per_s"] = round(512 * 1.048576 / spent, 3)
     for name, corpus, p in (("documents", "doc", TEST), ("archive", "archive", PROD)):
         f = corpora.BUILDERS[corpus](spark, SF)
         got = {}

@@ -1,24 +1,17 @@
 """Exact set-based deduplication of chunk metadata, and the measures on it.
 
-A chunk's place is packed in one LONG (file number and sequence), so the first occurrence is a minimum
-over longs: partial hash aggregation, one shuffle of about 60 bytes per distinct chunk and task, and a
-hash that occurs in a third of all chunks is combined before the shuffle."""
+A chunk's place is one LONG, so the occurrence that is kept is a minimum over longs: partial hash
+aggregation, one shuffle of about 60 bytes per distinct chunk and task, and a hash that occurs in a
+third of all chunks is combined before the shuffle."""
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
-SEQ_BITS = 24
-
-
-def file_no(file_id: Column) -> Column:
-    """A 39-bit number of a file. File ids are names, so this is a hash; equal places of different files
-    (one in 2^39 pairs) are told apart by file_id in `references`."""
-    return F.xxhash64(file_id).bitwiseAND(F.lit((1 << 39) - 1))
-
 
 def place(file_id: Column, seq: Column) -> Column:
-    return F.shiftleft(file_no(file_id), SEQ_BITS).bitwiseOR(seq.cast("long"))
+    """A 64-bit name of a chunk's place. It only has to tell the copies of one chunk apart."""
+    return F.xxhash64(file_id, seq)
 
 
 def unique(chunks: DataFrame, *scope: str) -> DataFrame:

@@ -78,7 +78,7 @@ class Store:
         ranges are dropped, as `files` holds them by now."""
         refs = dedup.references(chunks)
         held = self.table("containers").select("hash", "container_id", "voffset")
-        new = refs.filter("is_new").join(held, "hash", "left_anti").select("file_id", "off", "len", "hash", "loc")
+        new = refs.filter("is_new").join(held, "hash", "left_anti").select("file_id", "off", "len", "hash")
         base = (held.agg(F.max("container_id")).first()[0] if not held.isEmpty() else None) or 0
         placed = materialise(self._placed(compress.encode(compress.payloads(new, files), self.config.compress), base + 1), "placed")
         where = held.unionByName(placed.select("hash", "container_id", "voffset"))
@@ -95,8 +95,8 @@ class Store:
         """Container and offset of each chunk: a running sum of stored bytes inside shards. A shard is a slice
         of files, so chunks of a file stay in sequence and no window spans the whole store."""
         shards = max(1, int(self.spark.conf.get("spark.sql.shuffle.partitions")))
-        shard = F.pmod(F.shiftright("loc", dedup.SEQ_BITS), F.lit(shards))
-        order = Window.partitionBy("shard").orderBy("loc")
+        shard = F.pmod(F.xxhash64("file_id"), F.lit(shards))
+        order = Window.partitionBy("shard").orderBy("file_id", "off")
         run = stored.withColumn("shard", shard).withColumn("before", F.sum("stored_len").over(order) - F.col("stored_len"))
         run = run.withColumn("nth", F.floor(F.col("before") / self.config.container_bytes))
         first = F.min("before").over(Window.partitionBy("shard", "nth"))
