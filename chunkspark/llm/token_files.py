@@ -36,7 +36,7 @@ from chunkspark.session import materialise, shared_dir
 #: Fixed values of the seekable zstandard format.
 SKIPPABLE, INDEX, SEEKABLE = 0x184D2A5E, 0x184D2A50, 0x8F92EAB1
 FRAME_BYTES = 1 << 20
-_CACHE = 400_000
+_CACHE = 250_000
 
 
 _BREAKS = np.ones(256, bool)
@@ -208,7 +208,7 @@ def write(docs: DataFrame, tokenizer_file: str, folder: str, end_id: int = 2) ->
         fs.create_dir(base, recursive=True)
         part, sink, writer, draft = None, None, None, f"{base}/.{uuid.uuid4().hex}"
         for batch in batches:
-            for row, data, offsets in pieces(batch.column(1), 3 << 20):
+            for row, data, offsets in pieces(batch.column(1)):
                 if writer is None:
                     part = batch.column(2)[0].as_py()
                     sink = fs.open_output_stream(draft)

@@ -12,7 +12,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-PIECE_BYTES = 4 << 20
+PIECE_BYTES = 2 << 20
 _SEGMENT = 1 << 18
 _BASE = 0x9E3779B97F4A7C15 | 1
 _U = np.uint64
