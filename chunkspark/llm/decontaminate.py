@@ -24,7 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from chunkspark.llm.words import ALNUM, gram_hashes, pieces, word_hashes
+from chunkspark.llm.words import ALNUM, gram_hashes, pieces, start_task, word_hashes
 
 WINDOW, GRAM = 10, 6
 SPAN = WINDOW - GRAM + 1
@@ -163,6 +163,7 @@ def _one_pass(docs: DataFrame, ix: Index, kind: str) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(ix)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        start_task()
         span = pa.list_(pa.struct([("begin", pa.int64()), ("end", pa.int64())]))
         for batch, row, rows in _passed(batches, shared.value):
             yield pa.RecordBatch.from_arrays(
@@ -215,6 +216,7 @@ def clean(docs: DataFrame, benchmark: DataFrame, max_index_bytes: int = MAX_INDE
         shared = docs.sparkSession.sparkContext.broadcast(ix)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            start_task()
             for batch in batches:
                 keep = np.ones(len(batch), bool)
                 for row, data, offsets in pieces(batch.column(at)):

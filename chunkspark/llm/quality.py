@@ -18,7 +18,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F
 
-from chunkspark.llm.words import FOLD, NOT_SPACE, gram_hashes, pieces, word_hashes
+from chunkspark.llm.words import FOLD, NOT_SPACE, gram_hashes, pieces, start_task, word_hashes
 
 #: Bound of the sample that trees are fitted on.
 MAX_FIT_ROWS = 20_000
@@ -195,6 +195,7 @@ def bucket(doc_id: Column, n: int) -> Column:
 
 
 def _measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    start_task()
     for batch in batches:
         for row, data, offsets in pieces(batch.column(1)):
             x = statistics(data, offsets)
@@ -218,6 +219,7 @@ def score(docs: DataFrame, trees: Trees) -> DataFrame:
     """(doc_id, score) per row of docs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        start_task()
         for batch in batches:
             for row, data, offsets in pieces(batch.column(1)):
                 s = trees.score(statistics(data, offsets))
@@ -233,6 +235,7 @@ def passing(docs: DataFrame, trees: Trees, least: float = 0.5) -> DataFrame:
     at = names.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        start_task()
         for batch in batches:
             keep = [trees.score(statistics(data, offsets)) >= least for _, data, offsets in pieces(batch.column(at))]
             if keep:

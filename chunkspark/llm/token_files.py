@@ -20,7 +20,6 @@ import struct
 import uuid
 import zlib
 from collections.abc import Iterator
-from functools import lru_cache
 from itertools import chain
 
 import numpy as np
@@ -30,7 +29,7 @@ import xxhash
 import zstandard
 from pyspark.sql import DataFrame, functions as F
 
-from chunkspark.llm.words import FOLD, pieces, span_hashes, spans
+from chunkspark.llm.words import FOLD, kept, pieces, span_hashes, spans
 from chunkspark.session import materialise, shared_dir
 
 #: Fixed values of the seekable zstandard format.
@@ -121,10 +120,9 @@ class Encoder:
         return ids, np.concatenate([[0], upto])[np.searchsorted(starts, offsets)]
 
 
-@lru_cache(1)
 def encoder(path: str) -> Encoder:
-    """One encoder per worker process; its caches outlive a task."""
-    return Encoder(path)
+    """One encoder per worker process; its caches outlive a task, until another operator needs the memory."""
+    return kept(("encoder", path), lambda: Encoder(path))
 
 
 class FrameWriter:

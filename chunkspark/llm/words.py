@@ -3,11 +3,16 @@
 A batch is cut into pieces of a few MB (one document at least), so memory is bounded by the piece or by the longest
 document. Words are runs of bytes that a 256-entry table accepts; as every separator is an ASCII byte,
 byte runs of the UTF-8 form are exactly the runs of code points. Each word gets a 64-bit polynomial
-hash, finished with an avalanche step."""
+hash, finished with an avalanche step.
+
+Python workers are reused by later operators, so what a worker keeps between tasks has one slot (`kept`), and
+freed memory goes back to the system after each batch."""
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Hashable, Iterator
+from typing import Any
 
 import numpy as np
 import pyarrow as pa
@@ -54,6 +59,32 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
+_KEPT: dict[Hashable, Any] = {}
+_TRIM = getattr(ctypes.CDLL(None), "malloc_trim", None)
+
+
+def release() -> None:
+    """Give freed memory of Arrow's pool and of the C heap back to the system."""
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:  # glibc alone has it
+        _TRIM(0)
+
+
+def kept(key: Hashable, make: Callable[[], Any]) -> Any:
+    """What a worker keeps under `key` between tasks. There is one slot: another key takes its place."""
+    if key not in _KEPT:
+        start_task()
+        _KEPT[key] = make()
+    return _KEPT[key]
+
+
+def start_task() -> None:
+    """For the start of a task that keeps nothing: drop what the worker has kept for other operators."""
+    if _KEPT:
+        _KEPT.clear()
+        release()
+
+
 def pieces(column: pa.Array, limit: int = PIECE_BYTES) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(first row, bytes, offsets) of runs of rows whose texts hold about `limit` bytes; null reads as empty."""
     if isinstance(column, pa.ChunkedArray):
@@ -71,6 +102,7 @@ def pieces(column: pa.Array, limit: int = PIECE_BYTES) -> Iterator[tuple[int, np
         last = min(last, n)
         yield row, whole[offsets[row] : offsets[last]], offsets[row : last + 1] - offsets[row]
         row = last
+    release()
 
 
 def word_hashes(data: np.ndarray, offsets: np.ndarray, table: np.ndarray, fold: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
