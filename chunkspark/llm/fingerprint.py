@@ -1,9 +1,13 @@
 """Document fingerprints by winnowing, in DataFrame functions alone.
 
-Tokens are runs of up to PIECE_CHARS characters without white space. Each run of GRAM tokens is hashed; in every
-window of SPAN consecutive hashes the least is kept, the rightmost among equals, with its position.
-Two texts that share GRAM + SPAN - 1 tokens in a row therefore share a kept hash. A text with fewer
-tokens than a gram is one gram; with fewer hashes than a window, one window.
+A run of up to PIECE_CHARS characters without white space is a token. A longer run (scripts that don't
+space words, encoded strings) has a token at each of its characters: that one and the next ones, RUN_CHARS in
+all or up to the run's end; one character repeated is a token of up to PIECE_CHARS, counted from where the
+repetition begins. So tokens depend on the characters beside them, not on their place in a long run.
+Each GRAM tokens in a row are hashed; in every window of SPAN consecutive hashes the least is kept, the
+rightmost among equals, with its position. Two texts that share GRAM + SPAN - 1 tokens in a row therefore share
+a kept hash: within long runs, GRAM + SPAN + RUN_CHARS - 2 characters if none is repeated at once. A text with
+fewer tokens than a gram is one gram; with fewer hashes than a window, one window.
 
 Positions are kept in POSITION_BITS bits (a longer text's positions wrap there; hashes don't).
 
@@ -17,12 +21,15 @@ from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from chunkspark.session import materialise
 
-GRAM, SPAN, PIECE_CHARS, POSITION_BITS = 4, 10, 16, 24
+GRAM, SPAN, PIECE_CHARS, RUN_CHARS, POSITION_BITS = 4, 10, 16, 5, 24
 _LOW = (1 << POSITION_BITS) - 1
 _HIGH = (1 << (63 - POSITION_BITS)) - 1
 #: Buckets of neighbours: one short row each, so a table of them is at most a few MB.
 MOST_BUCKETS = 100_000
 BUCKET_ROWS = 250
+#: Group 1 is the token. A match takes a whole run, a repetition, or one character of a longer run.
+_WHOLE = f"(?<!\\S)\\S{{1,{PIECE_CHARS}}}+(?!\\S)"
+_TOKEN = f"(?=({_WHOLE}|(\\S)\\2{{1,{PIECE_CHARS - 1}}}+|\\S{{1,{RUN_CHARS}}}+))(?:{_WHOLE}|(\\S)\\3{{1,{PIECE_CHARS - 1}}}+|\\S)"
 
 
 def _let(value: Column, body) -> Column:
@@ -32,7 +39,7 @@ def _let(value: Column, body) -> Column:
 
 def winnowed(text: Column) -> Column:
     """array<long> of kept (hash, position) pairs, packed, in text order."""
-    tokens = F.transform(F.regexp_extract_all(text, F.lit(f"\\S{{1,{PIECE_CHARS}}}"), F.lit(0)), lambda w: F.xxhash64(w))
+    tokens = F.transform(F.regexp_extract_all(text, F.lit(_TOKEN), F.lit(1)), lambda w: F.xxhash64(w))
 
     def pack(hash_: Column, i: Column) -> Column:
         return F.shiftleft(hash_.bitwiseAND(F.lit(_HIGH)), POSITION_BITS).bitwiseOR(F.lit(_LOW) - i.cast("long").bitwiseAND(F.lit(_LOW)))

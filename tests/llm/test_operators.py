@@ -526,6 +526,30 @@ def test_shared_spans_share_a_hash(spark):
         assert set(a["h"]) & set(rows[0]["h"])
 
 
+def test_unspaced_spans_share_hashes_at_any_offset(spark):
+    rng = random.Random(5)
+    scripts = ([chr(0x4E00 + i) for i in range(800)], [chr(0x0E01 + i) for i in range(46)], list("0123456789abcdef"), ["😀", "a"])
+    some = lambda own, n: "".join(rng.choice(own) for _ in range(n))
+    for own in scripts:
+        span = some(own, 1000)
+        got = fingerprint.fingerprints(docs_of(spark, [span, *(some(own, k) + span for k in (1, 5, 16, 17, 40))])).collect()
+        assert min(r["near_next"] for r in got) > 0.85
+    # A short span of one script inside long runs of another; the second has repetitions across its edges.
+    for span in (some(scripts[0], 60), "d" * 20 + "".join(a + a + b for a, b in zip("efghijklmnopqrst", "0123456789abcdef", strict=True)) + "u" * 20):
+        texts = [some("xyz", rng.randrange(17, 60)) + span + some("xyz", rng.randrange(17, 60)) for _ in range(20)] + ["dd" + span + "u"]
+        rows = docs_of(spark, texts).select(fingerprint.hashes(fingerprint.winnowed(F.col("text"))).alias("h")).collect()
+        inner = set.intersection(*(set(r["h"]) for r in rows))
+        assert inner
+
+
+def test_tokens_of_long_runs(spark):
+    texts = ["aa b\n" + "c" * 16 + " " + "d" * 17 + " abcdefghijklmnopqq", "x" * 40]
+    got = spark.createDataFrame([(t,) for t in texts], "t string").select(F.regexp_extract_all("t", F.lit(fingerprint._TOKEN), F.lit(1)).alias("k")).collect()
+    run = "abcdefghijklmnopqq"
+    assert got[0]["k"] == ["aa", "b", "c" * 16, "d" * 16, "d", *(run[i : i + 5] for i in range(16)), "qq"]
+    assert got[1]["k"] == ["x" * 16, "x" * 16, "x" * 8]
+
+
 def test_fingerprints_of_odd_texts(spark, odd):
     rows = fingerprint.fingerprints(odd).collect()
     assert len(rows) == len(ODD) + 1
