@@ -21,16 +21,19 @@ def good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def distinct(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates (five-word shingles, similarity 0.8): the smallest id.
-    Of rows that repeat an id with the same text, one stays."""
-    found = near_dup.near_duplicates(docs, words=5, over=80, under=100)
-    gone = found.filter(~F.col("kept")).select("doc_id").distinct()
-    kept = docs.join(gone, "doc_id", "left_anti")
+    Of rows that repeat an id with the same text, one stays; with different texts, each is a document of its own."""
     again = docs.groupBy("doc_id").count().filter("count > 1 and doc_id is not null").select("doc_id")
     again = materialise(again, "repeated")
     if again.isEmpty():
-        return kept.select(*docs.columns)
-    once = kept.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
-    return kept.join(again, "doc_id", "left_anti").unionByName(once).select(*docs.columns)
+        gone = near_dup.near_duplicates(docs, words=5, over=80, under=100).filter(~F.col("kept")).select("doc_id").distinct()
+        return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    once = docs.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
+    rows = docs.join(again, "doc_id", "left_anti").unionByName(once).select(*docs.columns)
+    rows = materialise(rows.withColumn("_row", F.when(F.col("doc_id").isNotNull(), F.monotonically_increasing_id())), "rows")
+    found = near_dup.near_duplicates(rows.select(F.col("_row").alias("doc_id"), "text"), words=5, over=80, under=100)
+    found = found.filter("doc_id is not null").select(F.col("doc_id").alias("_row"), "component_id").join(rows.select("_row", "doc_id"), "_row")
+    first = found.groupBy("component_id").agg(F.min(F.struct("doc_id", "_row"))["_row"].alias("_row")).select("_row")
+    return rows.join(first, "_row", "left_semi").unionByName(rows.filter("_row is null")).select(*docs.columns)
 
 
 def unseen(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -271,6 +271,23 @@ def test_near_duplicates_of_odd_texts(spark, odd):
     assert twice.count() == 2 * len(got) and near_dup.near_duplicates(odd.limit(0)).count() == 0
 
 
+def test_near_duplicates_of_an_id_with_two_texts(spark):
+    import corpus_pipeline as cp
+
+    a, b, c, d = (" ".join(f"{k}{i}" for i in range(40)) for k in "abcd")
+    rows = [(3, a), (5, a), (5, b), (7, b), (5, ""), (9, c), (8, c), (8, d), (10, d), (2, d + " more"), (11, "alone here"), (12, None), (None, a)]
+    df = spark.createDataFrame([(i, t, "en", "s", 0, "clash") for i, t in rows], DOCS)
+    got = near_dup.near_duplicates(df, 3, 85, 100).collect()
+    assert len(got) == len(rows)
+    want = {3: 3, 5: 3, 7: 3, 2: 2, 8: 2, 9: 2, 10: 2, 11: 11, 12: 12, None: None}
+    assert all(r["component_id"] == want[r["doc_id"]] for r in got if r["doc_id"] is not None)
+    assert all(r["kept"] == (want[r["doc_id"]] == r["doc_id"]) for r in got)
+    once = cp.distinct(spark, df, "")
+    assert once.schema == df.schema
+    kept = {(r["doc_id"], r["text"]) for r in once.collect()}
+    assert kept == {(3, a), (5, b), (5, ""), (8, c), (2, d + " more"), (11, "alone here"), (12, None), (None, a)}
+
+
 @settings(max_examples=8, deadline=None)
 @given(pairs=st.lists(st.tuples(st.integers(0, 30), st.integers(0, 30)), min_size=1, max_size=40))
 def test_components(spark, pairs):
