@@ -36,7 +36,8 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
-_MADE: list[str] = []
+_MADE: dict[str, None] = {}
+_PATH = "_written_by_materialise"
 
 
 def materialise(df: DataFrame, label: str = "table") -> DataFrame:
@@ -47,17 +48,28 @@ def materialise(df: DataFrame, label: str = "table") -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    _MADE.append(path)
-    return spark.read.schema(df.schema).parquet(path)
+    _MADE[path] = None
+    out = spark.read.schema(df.schema).parquet(path)
+    setattr(out, _PATH, path)
+    return out
+
+
+def _delete(spark: SparkSession, path: str) -> bool:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def discard(df: DataFrame) -> None:
+    """Delete a table that `materialise` wrote, once nothing that is still to be computed reads it."""
+    path = getattr(df, _PATH, None)
+    if path in _MADE:
+        del _MADE[path]
+        _delete(df.sparkSession, path)
 
 
 def release(spark: SparkSession) -> int:
     """Delete the tables that `materialise` wrote in this process; call it once results are stored. Returns
     how many there were."""
-    jvm = spark.sparkContext._jvm
-    conf = spark.sparkContext._jsc.hadoopConfiguration()
-    n = 0
-    while _MADE:
-        path = jvm.org.apache.hadoop.fs.Path(_MADE.pop())
-        n += bool(path.getFileSystem(conf).delete(path, True))
-    return n
+    made = list(_MADE)
+    _MADE.clear()
+    return sum(_delete(spark, path) for path in made)

@@ -1,5 +1,10 @@
 """A training corpus from documents, stage by stage. Each stage takes (spark, docs, sf_dir); its result is
-written as Parquet and read again as the next one's docs."""
+written as Parquet and read again as the next one's docs.
+
+Defined cases, for every stage: null and empty texts are documents like others (quality scores them, they have no
+shingles, no benchmark words and no size, so the mixture takes none of them); null ids are kept apart from each other and
+never linked; repeated rows go in and out one by one, but for the near-duplicate stage, which keeps one; columns beyond those of
+documents, whatever their names, pass through unchanged; an empty table gives an empty one."""
 
 from __future__ import annotations
 
@@ -7,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from chunkspark.llm import decontaminate, mixing, near_dup, quality, token_files
 from chunkspark.llm.queries import tokenizer_file
-from chunkspark.session import materialise
+from chunkspark.session import discard, materialise
 
 #: SQL can't express boosted trees or a tokenizer.
 ORACLE_SQL = None
@@ -63,5 +68,6 @@ STAGES = [
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
-        docs = materialise(stage(spark, docs, sf_dir), name.split()[0].lower())
+        before, docs = docs, materialise(stage(spark, docs, sf_dir), name.split()[0].lower())
+        discard(before)  # a stage reads its predecessor's table alone
     return STAGES[-1][1](spark, docs, sf_dir)
