@@ -10,8 +10,8 @@ stops at `most_epochs` times its source's size and the excess is shared again by
 water level, found from running sums over a table with one row per source.
 
 Defined cases: null text has size 0; rows with the same id and text share a key and, at the cut, share
-the rest evenly (rounded down); a source of size 0 takes nothing; extra columns are kept by `mixed`;
-an empty table gives no rows. Keys depend on id and text alone, so reruns agree."""
+the rest evenly (rounded down); a source of size 0 takes nothing; extra columns are kept by `mixed`, whatever
+their names; an empty table gives no rows. Keys depend on id and text alone, so reruns agree."""
 
 from __future__ import annotations
 
@@ -104,14 +104,22 @@ def shares(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most_epochs: int
 
 def mixed(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most_epochs: int = 3) -> DataFrame:
     """The mixture itself, with the columns of docs: a document is repeated for each epoch, and the one at
-    its source's cut is shortened to the words that the budget still holds (n_chars then follows)."""
+    its source's cut is shortened to the words that the budget still holds (n_chars then follows). A row
+    travels as one struct, so no column of docs can clash with the operator's own."""
     sized = materialise(_sized(docs), "sizes")
-    held = docs.withColumn("key", _key()).withColumn("size", n_words(F.col("text")))
-    rows = _joined(held, sized, weights, most_epochs).withColumn("taken", _taken(F.col("key"))).filter("taken > 0")
+    held = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("source").cast("string").alias("source"), _key().alias("key"), n_words(F.col("text")).alias("size"))
+    rows = _joined(held, sized, weights, most_epochs).select("row", "size", _taken(F.col("key")).alias("taken")).filter("taken > 0")
     rows = rows.withColumn("copy", F.explode(F.sequence(F.lit(1), F.ceil(F.col("taken") / F.col("size")))))
     left = F.least(F.col("size"), F.col("taken") - (F.col("copy") - 1) * F.col("size"))
-    cut = F.concat_ws("", F.slice(F.regexp_extract_all("text", F.lit(f"[\\x20\\x09-\\x0D]*{WORD}"), F.lit(0)), F.lit(1), left.cast("int")))
-    rows = rows.withColumn("short", left < F.col("size")).withColumn("text", F.when(F.col("short"), cut).otherwise(F.col("text")))
-    if "n_chars" in docs.columns:
-        rows = rows.withColumn("n_chars", F.when(F.col("short"), F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return rows.select(*docs.columns)
+    cut = F.concat_ws("", F.slice(F.regexp_extract_all("row.text", F.lit(f"[\\x20\\x09-\\x0D]*{WORD}"), F.lit(0)), F.lit(1), left.cast("int")))
+    rows = rows.select("row", (left < F.col("size")).alias("short"), F.when(left < F.col("size"), cut).otherwise(F.col("row.text")).alias("text"))
+
+    def shown(c: str) -> Column:
+        own = F.col("row").getField(c)
+        if c == "text":
+            own = F.col("text")
+        elif c == "n_chars":
+            own = F.when(F.col("short"), F.length("text").cast(docs.schema[c].dataType)).otherwise(own)
+        return own.alias(c)
+
+    return rows.select(*map(shown, docs.columns))
