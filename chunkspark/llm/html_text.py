@@ -2,14 +2,19 @@
 
 Every element's subtree is hashed (tag, attributes, text and child hashes); Spark counts on how many
 different pages of a host each hash occurs, and subtrees that recur across many pages of that host are
-deleted. Elements that are boilerplate by tag, role or class name (menus, headers, footers, sidebars,
-notices, adverts, forms, reader comments) go as well, since their text may differ from page to page.
+deleted. Elements that are boilerplate by tag, role or class (menus, headers, footers, sidebars,
+notices, adverts, forms, reader comments) go as well, since their text may differ from page to page. A class
+counts only if all of its parts are such words (`share-buttons`, not `ad-hoc` or `social-science`); an id
+counts by the same rule outside the article alone, and headings go by neither. A form that holds the article, or
+most of the page's text, is only a wrapper: its controls go, its content stays.
 What is left of the article (or main part, or else body) comes out as one line per block.
 
-A hash is a host's template if it occurs on at least `least_pages` different pages and on `share` of
-the host's pages; pages whose markup is the same as a whole count as one page. Hashes are counted with
-partial aggregation, so a host with a third of all pages is spread over all tasks. The templates go to
-executors as a broadcast only up to BROADCAST_HASHES rows, else by a shuffled join.
+A hash is a host's template if it occurs on at least `least_pages` different pages, and on as many as the lesser of
+half of the host's pages and four times their square root: the sections of a large host have templates of
+their own. Within an article it must be on four times `least_pages` and on 90 % of the pages. Pages whose markup
+is the same as a whole count as one page. Hashes are counted with partial aggregation, so a host with a third
+of all pages is spread over all tasks. The templates go to executors as a broadcast only up to
+BROADCAST_HASHES rows, else by a join on host and salt.
 
 Defined cases: null or empty html gives an empty text; a null url is a host of its own; unclosed and
 stray tags are tolerated; repeated rows are extracted once each; extra columns are ignored; an empty
@@ -28,6 +33,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 from chunkspark.session import materialise
 
 BROADCAST_HASHES = 200_000
+SALTS = 64
 
 #: Fixed values of HTML: elements without content, with raw text, and those that interrupt a line.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -45,6 +51,12 @@ MARKS = frozenset(
     " disqus footer header masthead menu nav navbar navigation newsletter notice notices pager pagination popup related share sharing sidebar social"
     " subscribe subscription toolbar widget gdpr modal overlay login signup skip reply replies respond".split()
 )
+#: Words that may stand beside one of MARKS in a class or id.
+PARTS = frozenset(
+    "area bar block bottom box button buttons container content desktop field fixed group global holder icons inner item items left links list main"
+    " menu message mobile module outer page panel primary right row secondary section site slot small sticky tools top unit wrap wrapper".split()
+)
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 _CLOSED_BY = {
     "p": BLOCK - {"html", "head", "body"},
     "li": {"li"},
@@ -58,7 +70,8 @@ _CLOSED_BY = {
 _FENCE = frozenset({"ul", "ol", "dl", "table", "article", "section", "div", "main", "body", "nav", "aside", "td", "th", "blockquote"})
 _TOKEN = re.compile(r"<(?:!--(?P<note>.*?)(?:-->|\Z)|(?P<odd>[!?][^>]*)(?:>|\Z)|(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>(?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+|[^>]*)(?:>|\Z))", re.S)
 _ATTR = re.compile(r"([a-zA-Z-]+)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))")
-_SPLIT = re.compile(r"[^a-z0-9]+|(?<=[a-z])(?=[A-Z])")
+_VALUE = re.compile(r"=\s*(?:\"[^\"]*\"|'[^']*'|[^\s\"'>]+)")
+_PARTS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])|[0-9]+")
 
 
 class Node:
@@ -144,35 +157,61 @@ def hash_subtrees(root: Node) -> list[Node]:
     return [n for n in nodes if full[id(n)] and n.tag not in ("#root", "html", "body", "head") and n.tag not in RAW]
 
 
-def marked(node: Node, inside: bool) -> bool:
-    """Whether an element is boilerplate by tag, role, class or id. inside: within the article."""
+def _boilerplate(value: str) -> bool:
+    """Whether a class or id has a name made of MARKS and PARTS alone."""
+    for name in value.split():
+        parts = [w.lower() for w in _PARTS.findall(name) if not w.isdigit()]
+        if any(w in MARKS for w in parts) and all(w in MARKS or w in PARTS for w in parts):
+            return True
+    return False
+
+
+def marked(node: Node, inside: bool, wraps: frozenset[int] | set[int] = frozenset()) -> bool:
+    """Whether an element is boilerplate by tag, role, class or id. inside: within the article. wraps:
+    identities of forms that hold the page's text."""
+    if id(node) in wraps:
+        return False
     if node.tag in DROP or (node.tag == "header" and not inside):
         return True
     if not node.attrs:
         return False
+    named = node.tag not in ("article", "main", "body", "html") and node.tag not in HEADINGS
     for name, a, b, c in _ATTR.findall(node.attrs):
-        name = name.lower()
-        value = (a or b or c).lower()
-        if name == "role" and value in ROLES:
+        name, value = name.lower(), a or b or c
+        if name == "role" and value.lower() in ROLES:
             return True
-        if name in ("class", "id") and node.tag not in ("article", "main", "body", "html") and MARKS & set(_SPLIT.split(value)):
+        if named and (name == "class" or name == "id" and not inside) and _boilerplate(value):
             return True
-        if name in ("class", "id") and node.tag == "article" and {"comment", "reply"} & set(_SPLIT.split(value)):
+        if name == "class" and node.tag == "article" and {"comment", "reply"} & set(value.lower().split()):
             return True
-        if name == "aria-hidden" and value == "true":
+        if name == "aria-hidden" and value.lower() == "true":
             return True
-    return bool(re.search(r"(?:^|\s)hidden(?:\s|$)", node.attrs))
+    return bool(re.search(r"(?:^|\s)hidden(?:\s|=|/|$)", _VALUE.sub("=", node.attrs), re.I))
+
+
+def wrappers(root: Node) -> set[int]:
+    """Identities of forms that hold an article or main part, or at least half of the text of a page without one."""
+    nodes = _walk(root)
+    if not any(n.tag == "form" for n in nodes):
+        return set()
+    size, holds = {}, {}
+    for node in reversed(nodes):
+        own = 0 if node.tag in RAW or node.tag in DROP and node.tag != "form" else 1
+        size[id(node)] = own * sum(size[id(x)] if isinstance(x, Node) else len(x.strip()) for x in node.items)
+        holds[id(node)] = node.tag in ("article", "main") or any(isinstance(x, Node) and holds[id(x)] for x in node.items)
+    least = None if holds[id(root)] else size[id(root)]
+    return {id(n) for n in nodes if n.tag == "form" and (holds[id(n)] or least and 2 * size[id(n)] >= least)}
 
 
 def text_of(root: Node, template: frozenset[int] | set[int] = frozenset()) -> str:
     """The main text, one line per block."""
-    tops, todo = [], [root]
+    tops, todo, wraps = [], [root], wrappers(root)
     while todo:
         node = todo.pop()
         if node.tag in ("article", "main") and not marked(node, False):
             tops.append(node)
             continue
-        if node is root or not marked(node, False):
+        if node is root or not marked(node, False, wraps):
             todo.extend(x for x in reversed(node.items) if isinstance(x, Node))
     for starts, inside in ((tops, True), ([root], False)):
         lines, line = [], []
@@ -190,7 +229,7 @@ def text_of(root: Node, template: frozenset[int] | set[int] = frozenset()) -> st
                     flush()
                 elif isinstance(x, str):
                     line.append(x)
-                elif x is top or not (x.hash in template or marked(x, inside)):
+                elif x is top or not (x.hash in template or marked(x, inside, wraps)):
                     if x.tag in BLOCK:
                         flush()
                         todo.append(None)
@@ -235,12 +274,12 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def templates(pages: DataFrame, least_pages: int = 5, share: float = 0.5) -> DataFrame:
     """(host, hashes): subtree hashes that recur on many different pages of the host. Within an article
-    they must be on four times as many and on nearly all pages: passages may be quoted, templates rule."""
+    they must be on nearly all pages: passages may be quoted, templates rule."""
     seen = pages.select(host(F.col("url")).alias("host"), F.col("html").cast("string").alias("html"))
     found = materialise(seen.mapInArrow(_counted, "host string, hash long, page long, inner boolean"), "subtrees")
     sizes = found.filter("hash is null").select("host", "page").distinct().groupBy("host").agg(F.count("*").alias("n"))
     found = found.filter("hash is not null")
-    least = F.when(F.col("inner"), F.greatest(F.lit(4 * least_pages), F.ceil(F.col("n") * 0.9))).otherwise(F.greatest(F.lit(least_pages), F.ceil(F.col("n") * share)))
+    least = F.when(F.col("inner"), F.greatest(F.lit(4 * least_pages), F.ceil(F.col("n") * 0.9))).otherwise(F.greatest(F.lit(least_pages), F.ceil(F.least(F.col("n") * share, 4 * F.sqrt("n")))))
     many = found.groupBy("host", "hash").agg(F.count("*").alias("seen"), F.max("inner").alias("inner")).filter(F.col("seen") >= least_pages).join(sizes, "host").filter(F.col("seen") >= least)
     apart = found.select("host", "hash", "page").join(many, ["host", "hash"]).select("host", "hash", "page", "n", "inner").distinct()
     kept = apart.groupBy("host", "hash", "n", "inner").agg(F.count("*").alias("apart")).filter(F.col("apart") >= least)
@@ -252,8 +291,11 @@ def extract(pages: DataFrame, least_pages: int = 5, share: float = 0.5) -> DataF
     found = materialise(templates(pages, least_pages, share), "templates")
     held = found.agg(F.sum(F.size("hashes"))).first()[0] or 0
     rows = pages.select("page_id", "url", F.col("html").cast("string").alias("html"), host(F.col("url")).alias("host"))
-    if held:
-        rows = rows.join(F.broadcast(found) if held <= BROADCAST_HASHES else found, "host", "left")
+    if 0 < held <= BROADCAST_HASHES:
+        rows = rows.join(F.broadcast(found), "host", "left")
+    elif held:  # a host's pages are dealt over SALTS tasks
+        salted = found.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        rows = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "html"), F.lit(SALTS)).cast("int")).join(salted, ["host", "salt"], "left")
     else:
         rows = rows.withColumn("hashes", F.lit(None).cast("array<long>"))
     rows = rows.select("page_id", "url", "html", "hashes")
