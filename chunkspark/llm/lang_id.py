@@ -2,30 +2,31 @@
 language; an unseen word falls back to its character 4-grams, then 3-grams, 2-grams and single letters,
 the longest length at which any of its grams is known.
 
-Words and letters are counted in Spark over at most `max_fit_docs` labelled documents (a bounded
-sample by hash) and the `max_words` most frequent words are kept, so the model that goes to the
-executors is bounded at any corpus size.
+A word is a run of letters and the marks that go with them; digits and number signs are none. Words are counted in
+Spark over a sample of labelled documents, at most about `max_fit_docs` of them: each language gets an equal share,
+drawn by a hash of id and text, and a language with fewer documents is taken whole. This sample is the only
+bound: all of its words and grams are learned. The model is one matrix of 4-byte scores and a row number per word or gram.
 
 Defined cases: a null text or one without a letter is `und` with score 0, as is every text without
 training rows; ties go to the language that is first by name; rows with a null lang aren't learned
-from; extra columns are ignored; an empty table gives no rows."""
+from, and rows that repeat id, text and lang are learned once; extra columns are ignored; an empty table gives no rows."""
 
 from __future__ import annotations
 
-import re
+from array import array
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, functions as F
 
-#: Bounds of the training sample and of the model.
+#: Bound of the training sample.
 MAX_FIT_DOCS = 12_000
-MAX_WORDS = 150_000
 LONGEST = 4
-_WORD = re.compile(r"[^\W\d_]+")
+_WORD = regex.compile(r"\p{L}[\p{L}\p{M}]*")
 _CACHE = 300_000
 
 
@@ -40,45 +41,45 @@ def grams(word: str, n: int) -> list[str]:
 
 @dataclass(frozen=True)
 class Model:
+    """langs; per table (words, then grams of 1, 2... characters) the rows of `logs` that hold their log frequencies."""
+
     langs: tuple[str, ...]
-    words: dict[str, np.ndarray]
-    grams: tuple[dict[str, np.ndarray], ...]
+    words: dict[str, int]
+    grams: tuple[dict[str, int], ...]
+    logs: np.ndarray
 
     def word(self, w: str) -> np.ndarray:
         """Log score of one word in each language."""
         known = self.words.get(w)
         if known is not None:
-            return known
+            return self.logs[known]
         for n in range(LONGEST, 0, -1):
-            found = [v for g in grams(w, n) if (v := self.grams[n - 1].get(g)) is not None]
+            found = [i for g in grams(w, n) if (i := self.grams[n - 1].get(g)) is not None]
             if found:
-                return np.mean(found, axis=0)
+                return self.logs[found].mean(axis=0, dtype=np.float64)
         return np.zeros(len(self.langs))
 
 
-def _logs(counts: dict[str, np.ndarray], smooth: float = 0.5) -> dict[str, np.ndarray]:
-    if not counts:
-        return {}
-    total = np.sum(list(counts.values()), axis=0) + smooth * len(counts)
-    return {k: np.log((v + smooth) / total) for k, v in counts.items()}
-
-
-def build(rows: list[tuple[str, str, int]]) -> Model:
+def build(rows: Iterable[tuple[str, str, int]], smooth: float = 0.5) -> Model:
     """rows: (lang, word, count)."""
+    rows = list(rows)
     langs = tuple(sorted({r[0] for r in rows}))
     at = {k: i for i, k in enumerate(langs)}
-    seen: dict[str, np.ndarray] = {}
-    parts: tuple[dict[str, np.ndarray], ...] = tuple({} for _ in range(LONGEST))
-    for lang, w, n in rows:
-        seen.setdefault(w, np.zeros(len(langs)))[at[lang]] += n
-    for w, v in seen.items():
-        for k in range(LONGEST):
-            for g in grams(w, k + 1):
-                if g in parts[k]:
-                    parts[k][g] += v
-                else:
-                    parts[k][g] = v.copy()
-    return Model(langs, _logs(seen), tuple(map(_logs, parts)))
+    tables, blocks, base = [], [], 0
+    for k in range(LONGEST + 1):
+        table: dict[str, int] = {}
+        slot, column, count = array("q"), array("q"), array("q")
+        for lang, w, n in rows:
+            for g in grams(w, k) if k else (w,):
+                slot.append(table.setdefault(g, len(table)))
+                column.append(at[lang])
+                count.append(n)
+        place = np.array(slot, np.int64) * len(langs) + np.array(column, np.int64)
+        held = np.bincount(place, np.array(count, np.int64), len(table) * len(langs)).reshape(len(table), len(langs))
+        blocks.append(np.log((held + smooth) / (held.sum(axis=0) + smooth * len(table))).astype(np.float32))
+        tables.append({g: i + base for g, i in table.items()})
+        base += len(table)
+    return Model(langs, tables[0], tuple(tables[1:]), np.concatenate(blocks) if rows else np.zeros((0, 0), np.float32))
 
 
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -99,15 +100,21 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield out()
 
 
-def train(docs: DataFrame, max_fit_docs: int = MAX_FIT_DOCS, max_words: int = MAX_WORDS) -> Model:
+def sample(docs: DataFrame, max_fit_docs: int = MAX_FIT_DOCS) -> DataFrame:
+    """(lang, text) of at most about max_fit_docs different rows of docs, an equal share for each language."""
+    rows = docs.filter("lang is not null and text is not null").select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"), F.xxhash64("doc_id", "text").alias("h"))
+    sizes = rows.groupBy("lang").agg(F.approx_count_distinct("h").alias("n"))
+    quota = max_fit_docs / max(1, sizes.count())
+    # The share of hashes to take, in steps of 2^-32.
+    share = F.least(F.lit(1.0), F.lit(quota) / F.col("n"))
+    picked = rows.join(sizes.select(F.col("lang").alias("l"), (share * (1 << 32)).cast("long").alias("upto")), F.col("lang") == F.col("l"))
+    return picked.filter(F.shiftrightunsigned("h", 32) < F.col("upto")).dropDuplicates(["lang", "h"]).select("lang", "text")
+
+
+def train(docs: DataFrame, max_fit_docs: int = MAX_FIT_DOCS) -> Model:
     """Learn from the text and lang of docs."""
-    docs = docs.filter("lang is not null and text is not null")
-    n = docs.select("lang").count()
-    share = min(1.0, max_fit_docs / max(n, 1))
-    picked = docs.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < F.lit(int(share * (1 << 30)))) if share < 1 else docs
-    counted = picked.select(F.col("lang").cast("string"), F.col("text").cast("string")).mapInArrow(_counted, "lang string, word string, n long")
-    rows = counted.groupBy("lang", "word").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "lang", "word").limit(max_words).collect()
-    return build([tuple(r) for r in rows])
+    counted = sample(docs, max_fit_docs).mapInArrow(_counted, "lang string, word string, n long")
+    return build(map(tuple, counted.groupBy("lang", "word").agg(F.sum("n").alias("n")).orderBy("lang", "word").collect()))
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
@@ -118,7 +125,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
         model = shared.value
         size = len(model.langs)
         at: dict[str, int] = {}
-        table = np.zeros((_CACHE, max(size, 1)))
+        table = np.zeros((_CACHE, max(size, 1)), np.float32)
         for batch in batches:
             langs, scores = [], []
             for text in batch.column(1):
@@ -136,7 +143,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
                         if w not in at:
                             table[len(at)] = model.word(w)
                             at[w] = len(at)
-                    total += table[[at[w] for w in part]].sum(axis=0)
+                    total += table[[at[w] for w in part]].sum(axis=0, dtype=np.float64)
                 best = int(total.argmax())
                 langs.append(model.langs[best])
                 scores.append(float(1 / np.exp(total - total[best]).sum()))
