@@ -24,9 +24,10 @@ from chunkspark.session import materialise
 GRAM, SPAN, PIECE_CHARS, RUN_CHARS, POSITION_BITS = 4, 10, 16, 5, 24
 _LOW = (1 << POSITION_BITS) - 1
 _HIGH = (1 << (63 - POSITION_BITS)) - 1
-#: Buckets of neighbours: one short row each, so a table of them is at most a few MB.
-MOST_BUCKETS = 100_000
-BUCKET_ROWS = 250
+#: Rows of a range of neighbours, and into how many parts one level of ranges is cut.
+BUCKET_ROWS, PARTS = 250, 1024
+#: Bounds of ranges (8 bytes each), or heads of ranges, that are broadcast; more are joined by shuffle.
+BROADCAST_BOUNDS, BROADCAST_HEADS = 1_000_000, 200_000
 #: Group 1 is the token. A match takes a whole run, a repetition, or one character of a longer run.
 _WHOLE = f"(?<!\\S)\\S{{1,{PIECE_CHARS}}}+(?!\\S)"
 _TOKEN = f"(?=({_WHOLE}|(\\S)\\2{{1,{PIECE_CHARS - 1}}}+|\\S{{1,{RUN_CHARS}}}+))(?:{_WHOLE}|(\\S)\\3{{1,{PIECE_CHARS - 1}}}+|\\S)"
@@ -76,28 +77,69 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when((F.size(a) == 0) & (F.size(b) == 0), F.lit(1.0)).otherwise(both / (F.size(a) + F.size(b) - both))
 
 
-def with_next(docs: DataFrame) -> DataFrame:
-    """(doc_id, text, next_text, bucket, copy...): each text beside the next one's in descending order of id
-    (null last, ties by a hash of the text); after the last comes the first.
+def _upto(bounds: Column, value: Column, strictly: bool) -> Column:
+    """How many of the ascending bounds (fewer than PARTS) are below value, or equal to it unless strictly: a binary search."""
 
-    Ids are cut into ranges of about BUCKET_ROWS rows; only a range is sorted at a time. The head of a range is also sent to the
-    range before it, so one shuffle of the texts is enough."""
+    def step(found: Column, power: Column) -> Column:
+        here = F.get(bounds, found + power - 1)
+        return F.when((here < value) if strictly else (here <= value), found + power).otherwise(found)
+
+    return F.aggregate(F.array(*[F.lit(1 << k) for k in range(PARTS.bit_length() - 1, -1, -1)]), F.lit(0), step)
+
+
+def _range(bounds: Column, value: Column, tie: Column) -> Column:
+    """The range of a row, from 0 on. A value that several bounds repeat is cut by the tie, so ranges ascend with (value, tie)."""
+    low, high = _upto(bounds, value, True), _upto(bounds, value, False)
+    return low + F.floor((F.shiftright(tie, 32) + F.lit(1 << 31)) * (high - low + 1) / F.lit(1 << 32)).cast("int")
+
+
+def bucketed(docs: DataFrame, bucket_rows: int = BUCKET_ROWS, most_parts: int = PARTS) -> tuple[DataFrame, int, int]:
+    """docs (key, tie, ...) with a LONG `bucket`: ranges of about bucket_rows rows that ascend with (key, tie); how many
+    there are, about; and the width of the buckets' leading part.
+
+    Bounds are quantiles of the keys, so clustered and outlying keys fill ranges evenly. A level cuts each range of the
+    one before into up to most_parts, and there are as many levels as the rows need. Quantiles are doubles: they are taken
+    of distances from about the range's median, which these hold more exactly, and compared as whole numbers."""
+    n, made, width = docs.count(), 1, 1
+    docs = docs.withColumn("bucket", F.lit(0).cast("long"))
+    exact = lambda c: c.cast("decimal(20,0)")
+    while n // (bucket_rows * made) > 1:
+        parts = min(most_parts, n // (bucket_rows * made))
+        small = made * parts <= BROADCAST_BOUNDS
+        middle = docs.groupBy("bucket").agg(F.percentile_approx("key", 0.5, F.lit(100)).alias("middle"))
+        far = docs.select("bucket", "key").join(F.broadcast(middle) if small else middle, "bucket").withColumn("far", (exact(F.col("key")) - exact(F.col("middle"))).cast("double"))
+        cuts = F.percentile_approx("far", F.array(*[F.lit((i + 1) / parts) for i in range(parts - 1)]), F.lit(20 * parts))
+        least, most = F.lit(-(1 << 63)), F.lit((1 << 63) - 1)
+        bounds = F.transform("cuts", lambda c: F.greatest(exact(least), F.least(exact(most), exact(F.col("middle")) + exact(c))).cast("long"))
+        table = materialise(far.groupBy("bucket", "middle").agg(cuts.alias("cuts")).select("bucket", bounds.alias("bounds")), "ranges")
+        docs = docs.join(F.broadcast(table) if small else table, "bucket")
+        docs = docs.withColumn("bucket", F.col("bucket") * (most_parts + 1) + _range(F.col("bounds"), F.col("key"), F.col("tie"))).drop("bounds")
+        made, width = made * parts, width * (most_parts + 1 if made > 1 else 1)
+    return docs, made, width
+
+
+def with_next(docs: DataFrame, bucket_rows: int = BUCKET_ROWS, most_parts: int = PARTS) -> DataFrame:
+    """(doc_id, text, tie, bucket, copy): each text in a range of neighbours in descending order of id (null last, ties by a
+    hash of the text), and after them (copy = 1) the head of the next range; after the last range comes the first.
+
+    Only a range of about bucket_rows rows is sorted at a time, and one shuffle of the texts is enough. Rows that repeat
+    both id and text stay in one range."""
     docs = docs.select(F.col("doc_id").cast("long"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    low, high, n = docs.agg(F.min("doc_id"), F.max("doc_id"), F.count("*")).first()
-    buckets = max(1, min(MOST_BUCKETS, n // BUCKET_ROWS))
-    width = max(1, -(-((high or 0) - (low or 0) + 1) // buckets))
-    of = F.coalesce(F.floor((F.col("doc_id") - F.lit(low or 0)) / F.lit(width)), F.lit(-1)).cast("int")
-    heads = docs.select(of.alias("bucket"), F.struct(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("id"), F.xxhash64("text").alias("tie")).alias("k")).groupBy("bucket").agg(F.max("k").alias("k"))
-    every = Window.orderBy(F.col("bucket").desc())
-    heads = heads.withColumn("to", F.coalesce(F.lag("bucket").over(every), F.min("bucket").over(Window.partitionBy(F.lit(0)))))
-    heads = F.broadcast(materialise(heads.select("bucket", "k.id", "k.tie", "to"), "heads"))
-    own = docs.withColumn("bucket", of).withColumn("tie", F.xxhash64("text"))
-    sent = (
-        own.join(heads.withColumnRenamed("tie", "head_tie").withColumnRenamed("bucket", "b"), (F.col("bucket") == F.col("b")) & (F.coalesce("doc_id", F.lit(-(1 << 63))) == F.col("id")) & (F.col("tie") == F.col("head_tie")), "left")
-        .withColumn("at", F.explode(F.when(F.col("to").isNull(), F.array(F.struct("bucket", F.lit(0).alias("copy")))).otherwise(F.array(F.struct("bucket", F.lit(0).alias("copy")), F.struct(F.col("to").alias("bucket"), F.lit(1).alias("copy"))))))
-        .select("doc_id", "text", "tie", "at.bucket", "at.copy")
-    )
-    return sent
+    docs = docs.withColumn("key", F.coalesce("doc_id", F.lit(-(1 << 63)))).withColumn("tie", F.xxhash64("text"))
+    own, made, width = bucketed(docs, bucket_rows, most_parts)
+    heads = own.groupBy("bucket").agg(F.max(F.struct("key", "tie")).alias("head")).withColumn("lead", F.floor(F.col("bucket") / width))
+    heads = materialise(heads, "heads")
+    # A head goes to the next higher range; from the top of one leading part to the bottom of the next, and from the last to the first.
+    up = Window.partitionBy("lead").orderBy("bucket")
+    every = Window.partitionBy(F.lit(0))  # at most PARTS + 1 rows
+    over = heads.groupBy("lead").agg(F.min("bucket").alias("bottom"))
+    over = over.select("lead", F.coalesce(F.lead("bottom").over(every.orderBy("lead")), F.min("bottom").over(every)).alias("over"))
+    sent = heads.withColumn("next", F.lead("bucket").over(up)).join(F.broadcast(over), "lead")
+    sent = sent.select(F.col("bucket").alias("b"), "head", F.coalesce("next", "over").alias("to"))
+    own = own.join(F.broadcast(sent) if made <= BROADCAST_HEADS else sent, (F.col("bucket") == F.col("b")) & (F.struct("key", "tie") == F.col("head")), "left")
+    here, there = F.struct("bucket", F.lit(0).alias("copy")), F.struct(F.col("to").alias("bucket"), F.lit(1).alias("copy"))
+    at = F.explode(F.when(F.col("to").isNull(), F.array(here)).otherwise(F.array(here, there)))
+    return own.withColumn("at", at).select("doc_id", "text", "tie", "at.bucket", "at.copy")
 
 
 def order() -> Window:
