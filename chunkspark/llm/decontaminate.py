@@ -2,12 +2,14 @@
 
 Texts and items are lower-cased word sequences. Of each 5 consecutive hashes of 6-word grams the least is kept
 (the rightmost among equals), on both sides by the same rule, so every shared run of 10 words shares a
-kept hash. Kept hashes of documents are looked up among those of the items and each hit is extended to
-both sides as far as words agree; a run of at least 10 words is an occurrence of 10-word windows. An
-item of fewer than 10 words is one window, looked up whole.
+kept hash. Kept hashes of documents are joined with those of the items. A hit is extended word by word to the
+10-word windows around it: these are looked up by hash among the items' windows, a position at a time, so a text
+that repeats one word costs no more than any other. An item of fewer than 10 words is one window, looked up whole.
 
-The item index is sent to the executors only up to `max_index_bytes` of item text; a larger benchmark
-is cut into that many passes over the documents, whose hits are merged by document.
+Up to `max_index_bytes` of item text, the items' hashes are one sorted index that goes to every executor and the
+join is a look-up in the scan of the documents. A larger benchmark stays distributed: its kept hashes are joined
+with those of the documents, and the windows of the documents so found with the items' windows; nothing of it comes
+to the driver, and texts don't move.
 
 Defined cases: null texts have no words, and items without words or with a null id are ignored;
 repeated item ids count once; repeated documents are reported once each; extra columns are ignored; an
@@ -16,20 +18,21 @@ empty benchmark hits nothing; empty documents give no rows."""
 from __future__ import annotations
 
 import hashlib
-from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from chunkspark.llm.words import ALNUM, gram_hashes, pieces, start_task, word_hashes
+from chunkspark.session import materialise
 
 WINDOW, GRAM = 10, 6
 SPAN = WINDOW - GRAM + 1
-#: Text of items that one pass carries to every executor.
+#: Text of items whose index every executor holds.
 MAX_INDEX_BYTES = 32 << 20
+_U = np.uint64
 
 
 def winnow(grams: np.ndarray, owner: np.ndarray) -> np.ndarray:
@@ -54,178 +57,238 @@ def _owners(first: np.ndarray, n: int) -> np.ndarray:
     return np.where(owner[:m] == owner[n - 1 : n - 1 + m], owner[:m], -1)
 
 
+@dataclass(frozen=True)
+class Table:
+    """Windows of one length, sorted, and the items (by number) that hold each: items[first[i] : first[i + 1]]."""
+
+    windows: np.ndarray
+    first: np.ndarray
+    items: np.ndarray
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """The number of each window, -1 if it is none."""
+        if not len(self.windows):
+            return np.full(len(hashes), -1)
+        at = np.minimum(np.searchsorted(self.windows, hashes), len(self.windows) - 1)
+        return np.where(self.windows[at] == hashes, at, -1)
+
+
+def _table(windows: np.ndarray, items: np.ndarray) -> Table:
+    pairs = np.unique(np.rec.fromarrays([windows, items], names="w,i")) if len(windows) else np.rec.fromarrays([windows, items], names="w,i")
+    own, first = np.unique(pairs["w"], return_index=True)
+    return Table(own, np.append(first, len(pairs)), pairs["i"].astype(np.int32))
+
+
 @dataclass(frozen=True)
 class Index:
-    """Items by distinct word sequence: their words, ids, kept grams and short windows."""
+    """Item ids, kept grams, and windows by length: 10 words, or the whole of a shorter item."""
 
-    words: tuple[np.ndarray, ...]
-    ids: tuple[tuple[str, ...], ...]
+    ids: tuple[str, ...]
     kept: np.ndarray
-    posts: tuple[tuple[tuple[int, int], ...], ...]
-    short: dict[int, dict[int, int]]
+    tables: dict[int, Table]
+
+
+def _windows(hashes: np.ndarray, first: np.ndarray) -> Iterator[tuple[int, int, np.ndarray]]:
+    """(item, length, windows) of each item that has words."""
+    for k in range(len(first) - 1):
+        own = hashes[first[k] : first[k + 1]]
+        if len(own):
+            n = min(WINDOW, len(own))
+            yield k, n, gram_hashes(own, n)
 
 
 def index(items: list[tuple[str, str]]) -> Index:
-    by: dict[bytes, list] = {}
+    kept, windows, owners = [], {}, {}
     for i in range(0, len(items), 1000):
-        part = items[i : i + 1000]
-        base = 0
-        for _, data, offsets in pieces(pa.array([t for _, t in part], pa.string())):
+        base = i
+        for _, data, offsets in pieces(pa.array([t for _, t in items[i : i + 1000]], pa.string())):
             hashes, _, _, first = word_hashes(data, offsets, ALNUM)
-            for k in range(len(offsets) - 1):
-                own = hashes[first[k] : first[k + 1]]
-                if len(own):
-                    by.setdefault(own.tobytes(), [own.copy(), set()])[1].add(part[base + k][0])
+            kept.append(_kept(hashes, first)[0])
+            for k, n, own in _windows(hashes, first):
+                windows.setdefault(n, []).append(own)
+                owners.setdefault(n, []).append(np.full(len(own), base + k))
             base += len(offsets) - 1
-    posts, short = defaultdict(list), defaultdict(dict)
-    for j, (own, _) in enumerate(by.values()):
-        if len(own) < WINDOW:
-            short[len(own)][int(gram_hashes(own, len(own))[0])] = j
-            continue
-        grams = gram_hashes(own, GRAM)
-        for p in winnow(grams, np.zeros(len(grams), np.int64)):
-            posts[int(grams[p])].append((j, int(p)))
-    keys = sorted(posts)
-    return Index(tuple(v[0] for v in by.values()), tuple(tuple(sorted(v[1])) for v in by.values()), np.array(keys, np.uint64), tuple(tuple(posts[k]) for k in keys), dict(short))
-
-
-def _extend(doc: np.ndarray, item: np.ndarray, p: int, q: int) -> tuple[int, int]:
-    """The run of equal words around doc[p] and item[q]: its start and end in the document."""
-    a = min(p, q)
-    back = doc[p - a : p][::-1] != item[q - a : q][::-1]
-    left = int(back.argmax()) if back.any() else a
-    b = min(len(doc) - p, len(item) - q)
-    on = doc[p : p + b] != item[q : q + b]
-    right = int(on.argmax()) if on.any() else b
-    return p - left, p + right
-
-
-def hits(ix: Index, hashes: np.ndarray, first: np.ndarray) -> dict[int, tuple[list[tuple[int, int]], set[int]]]:
-    """For each document with a hit: spans of hit words and the items (by index)."""
-    out: dict[int, tuple[list[tuple[int, int]], set[int]]] = {}
-    if len(ix.kept) and len(hashes):
-        grams, owner = gram_hashes(hashes, GRAM), _owners(first, GRAM)
-        at = winnow(grams, owner)
-        slot = np.minimum(np.searchsorted(ix.kept, grams[at]), len(ix.kept) - 1)
-        same = ix.kept[slot] == grams[at]
-        seen: dict[tuple[int, int, int], int] = {}
-        for p, s in zip(at[same].tolist(), slot[same].tolist(), strict=True):
-            d = int(owner[p])
-            base = int(first[d])
-            for j, q in ix.posts[s]:
-                diagonal = (d, j, p - q)
-                if seen.get(diagonal, -1) > p:
-                    continue
-                a, b = _extend(hashes[base : int(first[d + 1])], ix.words[j], p - base, q)
-                seen[diagonal] = base + b
-                if b - a >= WINDOW:
-                    spans, found = out.setdefault(d, ([], set()))
-                    spans.append((a, b))
-                    found.add(j)
-    for n, table in ix.short.items():
+    tables = {n: _table(np.concatenate(windows[n]), np.concatenate(owners[n])) for n in sorted(windows)}
+    return Index(tuple(k for k, _ in items), np.unique(np.concatenate([np.zeros(0, _U), *kept])), tables)
+
+
+def _kept(hashes: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Kept grams of a run of documents, and where they begin."""
+    grams = gram_hashes(hashes, GRAM)
+    at = winnow(grams, _owners(first, GRAM))
+    return grams[at], at
+
+
+def _around(at: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """Starts of the 10-word windows, each within one document, that hold one of the grams that begin at `at`."""
+    near = np.unique((at[:, None] - np.arange(SPAN)).ravel())
+    near = near[(near >= 0) & (near + WINDOW <= int(first[-1]))]
+    owner = np.searchsorted(first, near, "right")
+    return near[owner == np.searchsorted(first, near + WINDOW - 1, "right")]
+
+
+def hits(ix: Index, hashes: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, dict[int, set[int]]]:
+    """Which words are hit, and for each document with a hit its items (by number)."""
+    mark = np.zeros(len(hashes) + 1, np.int64)
+    found: dict[int, set[int]] = {}
+    for n, table in ix.tables.items():
         if len(hashes) < n:
             continue
-        grams, owner = gram_hashes(hashes, n), _owners(first, n)
-        for p in np.flatnonzero((owner >= 0) & np.isin(grams, np.array(list(table), np.uint64))).tolist():
-            d = int(owner[p])
-            spans, found = out.setdefault(d, ([], set()))
-            spans.append((p - int(first[d]), p - int(first[d]) + n))
-            found.add(table[int(grams[p])])
-    return out
-
-
-def _merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    out: list[list[int]] = []
-    for a, b in sorted(spans):
-        if out and a <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], b)
+        if n == WINDOW:
+            grams, at = _kept(hashes, first)
+            at = at[np.isin(grams, ix.kept)]
+            if not len(at):
+                continue
+            at = _around(at, first)
+            own = gram_hashes(hashes, n)[at]
         else:
-            out.append([a, b])
-    return [tuple(x) for x in out]
+            at = np.flatnonzero(_owners(first, n) >= 0)
+            own = gram_hashes(hashes, n)[at]
+        slot = table.find(own)
+        at, slot = at[slot >= 0], slot[slot >= 0]
+        np.add.at(mark, at, 1)
+        np.add.at(mark, at + n, -1)
+        owner = np.searchsorted(first, at, "right") - 1
+        for d, k in np.unique(np.stack([owner, slot], axis=1), axis=0).tolist():
+            found.setdefault(d, set()).update(table.items[table.first[k] : table.first[k + 1]].tolist())
+    return np.cumsum(mark[:-1]) > 0, found
 
 
-_SPANS = "array<struct<begin:long,end:long>>"
+def _spans(hit: np.ndarray) -> list[tuple[int, int]]:
+    """Runs of hit words."""
+    edges = np.flatnonzero(np.diff(np.concatenate([[False], hit, [False]]).astype(np.int8)))
+    return list(zip(edges[::2].tolist(), edges[1::2].tolist(), strict=True))
 
 
-def _passed(batches: Iterator[pa.RecordBatch], ix: Index) -> Iterator[tuple[pa.RecordBatch, int, list]]:
-    for batch in batches:
-        for row, data, offsets in pieces(batch.column(1)):
-            hashes, _, _, first = word_hashes(data, offsets, ALNUM)
-            found = hits(ix, hashes, first)
-            rows = []
-            for d in range(len(offsets) - 1):
-                spans, items = found.get(d, ((), ()))
-                rows.append((int(first[d + 1] - first[d]), _merged(list(spans)), sorted({i for j in items for i in ix.ids[j]})))
-            yield batch, row, rows
+_SPANS = "array<struct<begin:long,end:long>>"
 
 
-def _one_pass(docs: DataFrame, ix: Index, kind: str) -> DataFrame:
+def _looked_up(docs: DataFrame, ix: Index, kind: str) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(ix)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         start_task()
         span = pa.list_(pa.struct([("begin", pa.int64()), ("end", pa.int64())]))
-        for batch, row, rows in _passed(batches, shared.value):
-            yield pa.RecordBatch.from_arrays(
-                [
-                    batch.column(0).slice(row, len(rows)),
-                    pa.array([r[0] for r in rows], pa.int64()),
-                    pa.array([[{"begin": a, "end": b} for a, b in r[1]] for r in rows], span),
-                    pa.array([r[2] for r in rows], pa.list_(pa.string())),
-                    batch.column(2).slice(row, len(rows)),
-                ],
-                ["doc_id", "n_words", "spans", "items", "tie"],
-            )
-
-    return docs.mapInArrow(run, f"doc_id {kind}, n_words long, spans {_SPANS}, items array<string>, tie long")
-
-
-def _indexes(benchmark: DataFrame, max_index_bytes: int) -> list[Index]:
-    items = benchmark.select(F.col("item_id").cast("string").alias("id"), F.col("text").cast("string").alias("text")).filter("id is not null and text is not null")
+        ix = shared.value
+        for batch in batches:
+            for row, data, offsets in pieces(batch.column(1)):
+                hashes, _, _, first = word_hashes(data, offsets, ALNUM)
+                hit, found = hits(ix, hashes, first)
+                n = len(offsets) - 1
+                spans = [_spans(hit[first[d] : first[d + 1]]) if d in found else [] for d in range(n)]
+                items = [sorted({ix.ids[j] for j in found.get(d, ())}) for d in range(n)]
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        batch.column(0).slice(row, n),
+                        pa.array(np.diff(first), pa.int64()),
+                        pa.array([[{"begin": a, "end": b} for a, b in own] for own in spans], span),
+                        pa.array(items, pa.list_(pa.string())),
+                    ],
+                    ["doc_id", "n_words", "spans", "items"],
+                )
+
+    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, n_words long, spans {_SPANS}, items array<string>")
+
+
+def _items(benchmark: DataFrame) -> DataFrame:
+    return benchmark.select(F.col("item_id").cast("string").alias("id"), F.col("text").cast("string").alias("text")).filter("id is not null and text is not null")
+
+
+def _posted(rows: DataFrame, kind: str, lengths: tuple[int, ...] | None = None) -> DataFrame:
+    """(key, n, hash, at) of rows (key, text): the kept grams (n = 0), and windows of n words: of the lengths given, or without any
+    an item's own."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        start_task()
+        for batch in batches:
+            for row, data, offsets in pieces(batch.column(1)):
+                hashes, _, _, first = word_hashes(data, offsets, ALNUM)
+                grams, at = _kept(hashes, first)
+                parts = [(0, grams, at)]
+                if lengths is None:
+                    parts += [(n, own, int(first[k]) + np.arange(len(own))) for k, n, own in _windows(hashes, first)]
+                for n in lengths or ():
+                    where = np.flatnonzero(_owners(first, n) >= 0)
+                    parts.append((n, gram_hashes(hashes, n)[where] if len(where) else np.zeros(0, _U), where))
+                for n, own, where in parts:
+                    owner = np.searchsorted(first, where, "right") - 1
+                    for i in range(0, len(own), 1 << 16):
+                        cut = slice(i, i + (1 << 16))
+                        yield pa.RecordBatch.from_arrays(
+                            [batch.column(0).take(pa.array(row + owner[cut])), pa.array(np.full(len(own[cut]), n), pa.int32()), pa.array(own[cut].view(np.int64)), pa.array(where[cut] - first[owner[cut]], pa.int64())],
+                            ["key", "n", "hash", "at"],
+                        )
+
+    return rows.select("key", "text").mapInArrow(run, f"key {kind}, n int, hash long, at long")
+
+
+def _joined(docs: DataFrame, benchmark: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The distributed way: (key, spans, items) per different text with a hit, and docs with its key, the 128-bit hash of the text."""
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    keyed = docs.withColumn(KEY, F.unhex(F.md5(text)))
+    texts = keyed.select(F.col(KEY).alias("key"), text.alias("text"))
+    items = materialise(_posted(_items(benchmark).select(F.col("id").alias("key"), "text"), "string").select("key", "n", "hash").distinct(), "items")
+    lengths = tuple(sorted(r["n"] for r in items.filter(f"n between 1 and {WINDOW - 1}").select("n").distinct().collect()))  # nine at most
+    wins = items.filter("n > 0").withColumnRenamed("key", "item")
+    # Texts that share a kept gram with an item; only their long windows are formed. Copies of a text are one key.
+    seen = _posted(texts, "binary", lengths).distinct()
+    seen = materialise(seen.join(items.select("n", "hash").distinct(), ["n", "hash"], "left_semi"), "seen")
+    near = seen.filter("n = 0").select("key").distinct()
+    long_ = _posted(texts.join(near, "key", "left_semi"), "binary", (WINDOW,)).filter("n > 0").distinct()
+    long_ = long_.join(wins.select("n", "hash").distinct(), ["n", "hash"], "left_semi")
+    hit = materialise(seen.filter("n > 0").unionByName(long_.select(*seen.columns)), "hits")
+    own = hit.select("key", "n", "hash").distinct().join(wins, ["n", "hash"]).select("key", "item").distinct()
+    named = own.groupBy("key").agg(F.sort_array(F.collect_list("item")).alias("items"))
+    # Windows that overlap or touch make one span: a new one begins where a start lies beyond every earlier end.
+    order = Window.partitionBy("key").orderBy("at", "n")
+    ends = hit.withColumn("end", F.col("at") + F.col("n")).withColumn("reach", F.max("end").over(order.rowsBetween(Window.unboundedPreceding, -1)))
+    ends = ends.withColumn("nth", F.count_if(F.col("reach").isNull() | (F.col("at") > F.col("reach"))).over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    spans = ends.groupBy("key", "nth").agg(F.struct(F.min("at").alias("begin"), F.max("end").alias("end")).alias("span"))
+    spans = spans.groupBy("key").agg(F.sort_array(F.collect_list("span")).alias("spans"))
+    return spans.join(named, "key"), keyed
+
+
+KEY = "_text_key_of_decontaminate"
+
+
+def _small(benchmark: DataFrame, max_index_bytes: int) -> Index | None:
+    """The index of a benchmark that is small enough for every executor."""
+    items = _items(benchmark)
     size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    passes = max(1, -(-size // max_index_bytes))
-    part = F.pmod(F.xxhash64("id", "text"), F.lit(passes))
-    return [index([tuple(r) for r in items.filter(part == k).collect()]) for k in range(passes)]
+    return index([tuple(r) for r in items.collect()]) if size <= max_index_bytes else None
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, max_index_bytes: int = MAX_INDEX_BYTES) -> DataFrame:
     """(doc_id, n_words, spans, items) per row of docs: hit words as merged spans, items as sorted ids."""
     kind = docs.schema["doc_id"].dataType.simpleString()
-    found = _indexes(benchmark, max_index_bytes)
-    text = F.col("text").cast("string")
-    if len(found) == 1:
-        return _one_pass(docs.select("doc_id", text, F.lit(0).cast("long").alias("tie")), found[0], kind).drop("tie")
-    rows = docs.select("doc_id", text, F.xxhash64("text").alias("tie"))
-    every = _one_pass(rows, found[0], kind)
-    for ix in found[1:]:
-        every = every.unionByName(_one_pass(rows, ix, kind))
-    begin = F.transform(F.array_sort(F.flatten(F.collect_list("spans"))), lambda s: s)
-    held = every.groupBy("doc_id", "n_words", "tie").agg(begin.alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"), F.count("*").alias("n"))
-    step = lambda done, s: F.when(
-        (F.size(done) > 0) & (s["begin"] <= F.element_at(done, -1)["end"]),
-        F.concat(F.slice(done, F.lit(1), F.size(done) - 1), F.array(F.struct(F.element_at(done, -1)["begin"].alias("begin"), F.greatest(F.element_at(done, -1)["end"], s["end"]).alias("end")))),
-    ).otherwise(F.concat(done, F.array(s)))
-    held = held.withColumn("spans", F.aggregate("spans", F.array().cast(_SPANS), step))
-    return held.withColumn("copy", F.explode(F.sequence(F.lit(1), (F.col("n") / len(found)).cast("int")))).select("doc_id", "n_words", "spans", "items")
+    ix = _small(benchmark, max_index_bytes)
+    if ix is not None:
+        return _looked_up(docs, ix, kind)
+    found, keyed = _joined(docs.select("doc_id", "text"), benchmark)
+    n_words = F.regexp_count(F.coalesce(F.col("text").cast("string"), F.lit("")), F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")).cast("long")
+    rows = keyed.select("doc_id", n_words.alias("n_words"), KEY).join(found, F.col(KEY) == F.col("key"), "left")
+    return rows.select("doc_id", "n_words", F.coalesce("spans", F.array().cast(_SPANS)).alias("spans"), F.coalesce("items", F.array().cast("array<string>")).alias("items"))
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, max_index_bytes: int = MAX_INDEX_BYTES) -> DataFrame:
-    """The rows of docs that hold no window of the benchmark, unchanged; one pass over docs per index."""
+    """The rows of docs that hold no window of the benchmark, unchanged."""
     at = docs.columns.index("text")
-    for ix in _indexes(benchmark, max_index_bytes):
-        shared = docs.sparkSession.sparkContext.broadcast(ix)
-
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            start_task()
-            for batch in batches:
-                keep = np.ones(len(batch), bool)
-                for row, data, offsets in pieces(batch.column(at)):
-                    hashes, _, _, first = word_hashes(data, offsets, ALNUM)
-                    keep[[row + d for d in hits(shared.value, hashes, first)]] = False
-                yield batch.filter(pa.array(keep))
-
-        docs = docs.mapInArrow(run, docs.schema)
-    return docs
+    ix = _small(benchmark, max_index_bytes)
+    if ix is None:
+        found, keyed = _joined(docs, benchmark)
+        return keyed.join(found.select("key"), F.col(KEY) == F.col("key"), "left_anti").select(*docs.columns)
+    shared = docs.sparkSession.sparkContext.broadcast(ix)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        start_task()
+        for batch in batches:
+            keep = np.ones(len(batch), bool)
+            for row, data, offsets in pieces(batch.column(at)):
+                hashes, _, _, first = word_hashes(data, offsets, ALNUM)
+                keep[[row + d for d in hits(shared.value, hashes, first)[1]]] = False
+            yield batch.filter(pa.array(keep))
+
+    return docs.mapInArrow(run, docs.schema)
 
 
 def items_digest(items: list[str]) -> str:
