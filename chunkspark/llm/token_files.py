@@ -46,19 +46,44 @@ _LETTER = np.zeros(256, bool)
 _LETTER[0x61:0x7B] = True
 
 
+#: The rules of a tokenizer whose tokens end at blanks, line feeds, and between a letter and a mark.
+RULES = {
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {
+        "type": "Sequence",
+        "pretokenizers": [
+            {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ],
+    },
+    "added": ["<|startoftext|>", "<|endoftext|>"],
+    "cut": (None, None),
+}
+
+
+def rules(path: str) -> dict:
+    """What a tokenizer's file says of RULES."""
+    with open(path, encoding="utf-8") as f:
+        held = json.load(f)
+    return {"normalizer": held["normalizer"], "pre_tokenizer": held["pre_tokenizer"], "added": [t["content"] for t in held["added_tokens"]], "cut": (held["truncation"], held["padding"])}
+
+
 class Encoder:
     """Ids of texts by a tokenizer that lower-cases and whose tokens never cross a blank, a line feed, or the border
     between an ASCII letter and a mark other than the apostrophe.
 
     Texts are cut at these places, lower-cased as to ASCII, and the pieces told apart by 64-bit hashes. The ids of known
     pieces lie in one flat array, from which numpy puts texts together; what is new goes through the
-    tokenizer, once per worker while the cache has room, else once per call."""
+    tokenizer, once per worker while the cache has room, else once per call.
+
+    The tokenizer's file is compared with the rules that this relies on (RULES); one with other rules is given whole texts."""
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # one task, one core
         from tokenizers import Tokenizer
 
         self._tokenizer, self._slots = Tokenizer.from_file(path), {}
+        self.pieced = rules(path) == RULES
         self._places, self._sizes, self._flat, self._used = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64), np.zeros(1 << 18, np.uint32), 0
 
     def _learn(self, hashes: list[int], texts: list[str]) -> None:
@@ -96,6 +121,11 @@ class Encoder:
 
     def __call__(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all documents of a batch, and the place of each document's first one (one entry more)."""
+        if not self.pieced:
+            raw = data.tobytes()
+            texts = [raw[a:b].decode("utf-8", "surrogatepass") for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)]
+            found = [np.array(e.ids, np.uint32) for e in self._tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+            return np.concatenate([np.zeros(0, np.uint32), *found]), np.cumsum([0, *map(len, found)])
         data = FOLD[data]
         starts, ends = self._cut(data, offsets)
         hashes = span_hashes(data, starts, ends)
