@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from chunkspark.llm import chat, decontaminate, fingerprint, html_text, lang_id, mixing, near_dup, quality, token_count, token_files
 
@@ -48,16 +48,17 @@ def op5_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(_table(spark, sf_dir, "documents"), words=3, over=85, under=100)
 
 
-def op6_edits(text: str) -> list[tuple[int, int, str]]:
+def op6_edits() -> Column:
     """Fixed edits of a text: a word put in its middle, 20 characters dropped at a quarter, its end replaced."""
-    n = len(text)
-    return [(n // 2, 0, " edited"), (n // 4, 20, ""), (max(0, n - 30), 10, "in the end, ")]
+    n = F.coalesce(F.length("text"), F.lit(0)).cast("long")
+    places = ((F.floor(n / 2), 0, " edited"), (F.floor(n / 4), 20, ""), (F.greatest(F.lit(0), n - 30), 10, "in the end, "))
+    return F.array(*[F.struct(at.cast("long").alias("at"), F.lit(drop).cast("long").alias("drop"), F.lit(put).alias("put")) for at, drop, put in places])
 
 
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from chunkspark import _tokenizer_assets
 
-    return token_count.recounted(_table(spark, sf_dir, "documents"), tokenizer_file("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, op6_edits)
+    return token_count.recounted(_table(spark, sf_dir, "documents"), tokenizer_file("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, op6_edits())
 
 
 def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -3,10 +3,15 @@
 A text is cut into segments at places where no pre-token can cross: before a blank that stands
 between two characters other than white space. The tokens of a text are then the tokens of its segments, so their
 counts form the leaves of a sum tree. An edit re-encodes only the segments it touches and the boundary
-context beside them, and updates the sums above.
+context beside them; the leaves it brings are put in place, nodes that grow too wide are split, and only the sums
+above them change.
 
-Defined cases: null reads as the empty text, with 0 tokens; an edit beyond the end appends; a text
-without a place to cut is one segment; extra columns are ignored; an empty table gives no rows."""
+Trees are kept as a table: `grown` gives each document's leaves, `edited` applies a batch of edits to such a table
+and gives the same table of the new texts, so a later batch goes on from there. Edits come as a table too (`gathered`).
+
+Defined cases: null reads as the empty text, with 0 tokens; an edit beyond the end appends; a null edit place or
+length reads as 0 and a null put as empty; edits of ids that no document has are ignored, and documents that repeat an
+id all get its edits; a text without a place to cut is one segment; extra columns are ignored; an empty table gives no rows."""
 
 from __future__ import annotations
 
@@ -16,7 +21,7 @@ from collections.abc import Callable, Iterator
 from pathlib import Path
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 SEGMENT = 512
 _SAFE = re.compile(r"(?<=\S) (?=\S)")
@@ -40,83 +45,135 @@ def cut(text: str) -> list[str]:
     return out
 
 
-class SumTree:
-    """Sums of (characters, tokens) over a row of segments; level 0 holds the leaves."""
+class Node:
+    """A leaf holds a segment's text, an inner node its children; both know their characters and tokens."""
 
-    FAN = 16
+    __slots__ = ("below", "text", "chars", "tokens")
 
-    def __init__(self, text: str, count: Callable[[str], int]):
-        self.count, self.segments, self.encoded = count, cut(text), len(text)
-        self._build([(len(s), count(s)) for s in self.segments])
+    def __init__(self, below: list[Node] | None = None, text: str = "", tokens: int = 0):
+        self.below, self.text = below, text
+        self.chars = len(text) if below is None else sum(n.chars for n in below)
+        self.tokens = tokens if below is None else sum(n.tokens for n in below)
 
-    def _build(self, leaves: list[tuple[int, int]]) -> None:
-        self.levels = [leaves]
-        while len(self.levels[-1]) > 1:
-            below = self.levels[-1]
-            self.levels.append([self._sum(below[i : i + self.FAN]) for i in range(0, len(below), self.FAN)])
 
-    @staticmethod
-    def _sum(nodes: list[tuple[int, int]]) -> tuple[int, int]:
-        return sum(n[0] for n in nodes), sum(n[1] for n in nodes)
+class Node:
+    """A leaf holds a segment's text, an inner node its children; both know their characters and tokens."""
 
-    @property
-    def tokens(self) -> int:
-        return self.levels[-1][0][1]
-
-    def _leaf(self, at: int) -> tuple[int, int]:
-        """The segment that holds the character at `at` (the last one at the end) and where it starts."""
-        i, start = 0, 0
-        for nodes in reversed(self.levels[:-1]):
-            i *= self.FAN
-            end = min(i + self.FAN, len(nodes))
-            while i + 1 < end and start + nodes[i][0] <= at:
-                start += nodes[i][0]
-                i += 1
-        return i, start
+    __slots__ = ("below", "text", "chars", "tokens")
 
-    def edit(self, at: int, drop: int, put: str) -> None:
-        """Replace `drop` characters at `at` by `put`."""
-        size = self.levels[-1][0][0]
-        at = min(at, size)
-        drop = min(drop, size - at)
-        a, start = self._leaf(max(0, at - 2))  # a cut's context is one character to either side
-        b, last = self._leaf(min(size, at + drop + 1))
-        text = "".join(self.segments[a : b + 1])
-        new = cut(text[: at - start] + put + text[at - start + drop :])
-        leaves = [(len(s), self.count(s)) for s in new]
-        self.encoded += sum(map(len, new))
-        self.segments[a : b + 1] = new
-        if len(new) == b + 1 - a:
-            self.levels[0][a : b + 1] = leaves
-            for below, level in zip(self.levels, self.levels[1:], strict=False):
-                a, b = a // self.FAN, b // self.FAN
-                for i in range(a, b + 1):
-                    level[i] = self._sum(below[i * self.FAN : (i + 1) * self.FAN])
+    def __init__(self, below: list[Node] | None = None, text: str = "", tokens: int = 0):
+        self.below, self.text, self.chars, self.tokens = below, text, len(text), tokens
+        if below is not None:
+            self.sum()
+
+    def sum(self) -> None:
+        self.chars, self.tokens = sum(n.chars for n in self.below), sum(n.tokens for n in self.below)
+
+
+class SumTree:
+    """Sums of characters and tokens over the segments of a text, in nodes of at most 2 * FAN children."""
+
+    FAN = 8
+
+    def __init__(self, text: str, count: Callable[[str], int], leaves: list[tuple[int, int]] | None = None):
+        """leaves: (characters, tokens) of each segment, if they are known; nothing is encoded then."""
+        self.count, self.encoded = count, 0
+        if leaves is None:
+            nodes = self._leaves(text)
         else:
-            self._build(self.levels[0][:a] + leaves + self.levels[0][b + 1 :])
+            nodes, at = [], 0
+            for chars, tokens in leaves:
+                nodes.append(Node(None, text[at : at + chars], tokens))
+                at += chars
+        self.root = self._grown(nodes)
+
+    def _leaves(self, text: str) -> list[Node]:
+        self.encoded += len(text)
+        return [Node(None, s, self.count(s)) for s in cut(text)]
+
+    def _packed(self, nodes: list[Node]) -> list[Node]:
+        """One level up: parents of FAN to 2 * FAN nodes (fewer if there are no more)."""
+        n = max(1, len(nodes) // self.FAN)
+        edges = [len(nodes) * i // n for i in range(n + 1)]
+        return [Node(nodes[a:b]) for a, b in zip(edges, edges[1:], strict=False)]
+
+    def _grown(self, nodes: list[Node]) -> Node:
+        nodes = self._packed(nodes)
+        while len(nodes) > 1:
+            nodes = self._packed(nodes)
+        return nodes[0]
+
+    def leaves(self) -> Iterator[Node]:
+        todo = [self.root]
+        while todo:
+            node = todo.pop()
+            if node.below is None:
+                yield node
+            else:
+                todo.extend(reversed(node.below))
 
+    @property
+    def segments(self) -> list[str]:
+        return [n.text for n in self.leaves()]
 
-def recounted(docs: DataFrame, ranks_file: str, pattern: str, edits: Callable[[str], list[tuple[int, int, str]]]) -> DataFrame:
-    """(doc_id, n_chars, n_tokens, n_segments, edited_chars, edited_tokens, recoded_chars) per row of docs.
-    edits gives a text's edits as (place, characters to drop, text to put), applied in turn;
-    recoded_chars are the characters encoded again for them."""
+    @property
+    def tokens(self) -> int:
+        return self.root.tokens
+
+    def _replaced(self, node: Node, a: int, b: int, at: int, drop: int, put: str, last: bool) -> list[Node]:
+        """The nodes that take a node's place once its leaves over characters a..b (from the node's start) are cut anew."""
+        below, i, start = node.below, 0, 0
+        while i + 1 < len(below) and start + below[i].chars <= a:
+            start += below[i].chars
+            i += 1
+        j, end = i, start + below[i].chars
+        while j + 1 < len(below) and end <= b:
+            j += 1
+            end += below[j].chars
+        if i == j and below[i].below is not None:
+            new = self._replaced(below[i], a - start, b - start, at - start, drop, put, last)
+        else:
+            text, todo = [], list(reversed(below[i : j + 1]))
+            # Only the leaves that a..b touches are joined; those beside them are kept as they are.
+            nodes, place = [], start
+            while todo:
+                n = todo.pop()
+                if n.below is not None:
+                    todo.extend(reversed(n.below))
+                else:
+                    nodes.append((place, n))
+                    place += n.chars
+            touched = [k for k, (p, n) in enumerate(nodes) if p <= b and p + n.chars > a] or [len(nodes) - 1]
+            first, final = touched[0], touched[-1]
+            base = nodes[first][0]
+            whole = "".join(n.text for _, n in nodes[first : final + 1])
+            new = [n for _, n in nodes[:first]] + self._leaves(whole[: at - base] + put + whole[at - base + drop :]) + [n for _, n in nodes[final + 1 :]]
+            del text
+            if below[i].below is not None:
+                depth = self._depth(below[i])
+                for _ in range(depth):
+                    new = self._packed(new)
+        below[i : j + 1] = new
+        return self._packed(below) if len(below) > 2 * self.FAN else [Node(below)]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        count = encoder(ranks_file, pattern)
-        for batch in batches:
-            out = []
-            for value in batch.column(1):
-                text = value.as_py() or ""
-                tree = SumTree(text, count)
-                tokens, segments = tree.tokens, len(tree.segments)
-                for at, drop, put in edits(text):
-                    tree.edit(at, drop, put)
-                out.append((len(text), tokens, segments, tree.levels[-1][0][0], tree.tokens, tree.encoded - len(text)))
-            columns = list(zip(*out, strict=True)) or [()] * 6
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in columns)], ["doc_id", *_NAMES])
+    @staticmethod
+    def _depth(node: Node) -> int:
+        out = 0
+        while node.below is not None:
+            node, out = node.below[0], out + 1
+        return out
 
-    docs = docs.select("doc_id", F.col("text").cast("string"))
-    return docs.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, " + ", ".join(f"{n} long" for n in _NAMES))
+    def edit(self, at: int, drop: int, put: str) -> None:
+        """Replace `drop` characters at `at` by `put`."""
+        size = self.root.chars
+        at = max(0, min(at, size))
+        drop = max(0, min(drop, size - at))
+        # A cut's context is one character to either side.
+        nodes = self._replaced(self.root, max(0, at - 2), min(size, at + drop + 1), at, drop, put, True)
+        while len(nodes) > 1:
+            nodes = self._packed(nodes)
+        self.root = nodes[0]
+        while self.root.below[0].below is not None and len(self.root.below) == 1:
+            self.root = self.root.below[0]
 
 
-_NAMES = ("n_chars", "n_tokens", "n_segments", "edited_chars", "edited_tokens", "recoded_chars")
