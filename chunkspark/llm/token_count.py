@@ -18,6 +18,7 @@ from __future__ import annotations
 import base64
 import re
 from collections.abc import Callable, Iterator
+from itertools import accumulate
 from pathlib import Path
 
 import pyarrow as pa
@@ -56,20 +57,6 @@ class Node:
         self.tokens = tokens if below is None else sum(n.tokens for n in below)
 
 
-class Node:
-    """A leaf holds a segment's text, an inner node its children; both know their characters and tokens."""
-
-    __slots__ = ("below", "text", "chars", "tokens")
-
-    def __init__(self, below: list[Node] | None = None, text: str = "", tokens: int = 0):
-        self.below, self.text, self.chars, self.tokens = below, text, len(text), tokens
-        if below is not None:
-            self.sum()
-
-    def sum(self) -> None:
-        self.chars, self.tokens = sum(n.chars for n in self.below), sum(n.tokens for n in self.below)
-
-
 class SumTree:
     """Sums of characters and tokens over the segments of a text, in nodes of at most 2 * FAN children."""
 
@@ -78,13 +65,8 @@ class SumTree:
     def __init__(self, text: str, count: Callable[[str], int], leaves: list[tuple[int, int]] | None = None):
         """leaves: (characters, tokens) of each segment, if they are known; nothing is encoded then."""
         self.count, self.encoded = count, 0
-        if leaves is None:
-            nodes = self._leaves(text)
-        else:
-            nodes, at = [], 0
-            for chars, tokens in leaves:
-                nodes.append(Node(None, text[at : at + chars], tokens))
-                at += chars
+        ends = list(accumulate((n for n, _ in leaves or ()), initial=0))
+        nodes = self._leaves(text) if leaves is None else [Node(None, text[a:b], n) for a, b, (_, n) in zip(ends, ends[1:], leaves, strict=False)]
         self.root = self._grown(nodes)
 
     def _leaves(self, text: str) -> list[Node]:
@@ -120,60 +102,108 @@ class SumTree:
     def tokens(self) -> int:
         return self.root.tokens
 
-    def _replaced(self, node: Node, a: int, b: int, at: int, drop: int, put: str, last: bool) -> list[Node]:
-        """The nodes that take a node's place once its leaves over characters a..b (from the node's start) are cut anew."""
-        below, i, start = node.below, 0, 0
-        while i + 1 < len(below) and start + below[i].chars <= a:
-            start += below[i].chars
-            i += 1
-        j, end = i, start + below[i].chars
-        while j + 1 < len(below) and end <= b:
-            j += 1
-            end += below[j].chars
-        if i == j and below[i].below is not None:
-            new = self._replaced(below[i], a - start, b - start, at - start, drop, put, last)
-        else:
-            text, todo = [], list(reversed(below[i : j + 1]))
-            # Only the leaves that a..b touches are joined; those beside them are kept as they are.
-            nodes, place = [], start
-            while todo:
-                n = todo.pop()
-                if n.below is not None:
-                    todo.extend(reversed(n.below))
-                else:
-                    nodes.append((place, n))
-                    place += n.chars
-            touched = [k for k, (p, n) in enumerate(nodes) if p <= b and p + n.chars > a] or [len(nodes) - 1]
-            first, final = touched[0], touched[-1]
-            base = nodes[first][0]
-            whole = "".join(n.text for _, n in nodes[first : final + 1])
-            new = [n for _, n in nodes[:first]] + self._leaves(whole[: at - base] + put + whole[at - base + drop :]) + [n for _, n in nodes[final + 1 :]]
-            del text
-            if below[i].below is not None:
-                depth = self._depth(below[i])
-                for _ in range(depth):
-                    new = self._packed(new)
-        below[i : j + 1] = new
+    def _touched(self, a: int, b: int) -> tuple[int, str]:
+        """Where the leaves that hold the characters a..b begin, and their text."""
+        first, text, todo = None, [], [(0, self.root)]
+        while todo:
+            start, node = todo.pop()
+            if start > b or start + node.chars <= a:
+                continue
+            if node.below is None:
+                first = start if first is None else first
+                text.append(node.text)
+                continue
+            ends = list(accumulate((n.chars for n in node.below), initial=start))
+            todo.extend(reversed(list(zip(ends, node.below, strict=False))))
+        return (first or 0), "".join(text)
+
+    def _spliced(self, node: Node, a: int, b: int, new: list[Node]) -> list[Node]:
+        """The nodes that take a node's place once its leaves within a..b are out and `new` stands at a."""
+        below, start = [], 0
+        for n in node.below:
+            end = start + n.chars
+            if end <= a or start >= b:
+                below.append(n)
+            else:
+                here = new if start <= a else []
+                below += here if n.below is None else self._spliced(n, a - start, b - start, here)
+            start = end
+        if not below:
+            return []
         return self._packed(below) if len(below) > 2 * self.FAN else [Node(below)]
 
-    @staticmethod
-    def _depth(node: Node) -> int:
-        out = 0
-        while node.below is not None:
-            node, out = node.below[0], out + 1
-        return out
-
     def edit(self, at: int, drop: int, put: str) -> None:
         """Replace `drop` characters at `at` by `put`."""
         size = self.root.chars
         at = max(0, min(at, size))
         drop = max(0, min(drop, size - at))
+        if not size:
+            self.root = self._grown(self._leaves(put))
+            return
         # A cut's context is one character to either side.
-        nodes = self._replaced(self.root, max(0, at - 2), min(size, at + drop + 1), at, drop, put, True)
-        while len(nodes) > 1:
-            nodes = self._packed(nodes)
-        self.root = nodes[0]
+        first, text = self._touched(max(0, min(at, size - 1) - 2), min(size - 1, at + drop + 1))
+        fresh = text[: at - first] + put + text[at - first + drop :]
+        nodes = self._spliced(self.root, first, first + len(text), self._leaves(fresh) if fresh else [])
+        self.root = self._grown(nodes) if len(nodes) > 1 else nodes[0] if nodes else self._grown(self._leaves(""))
         while self.root.below[0].below is not None and len(self.root.below) == 1:
             self.root = self.root.below[0]
 
 
+_LEAVES = "array<struct<chars:long,tokens:long>>"
+_ARROW_LEAVES = pa.list_(pa.struct([("chars", pa.int64()), ("tokens", pa.int64())]))
+EDITS = "array<struct<at:long,drop:long,put:string>>"
+
+
+def _run(rows: DataFrame, ranks_file: str, pattern: str, known: bool) -> DataFrame:
+    """(doc_id, text, n_chars, n_tokens, n_segments, edited_text, edited_chars, edited_tokens, recoded_chars, leaves) of rows
+    (doc_id, text, edits, leaves)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        count = encoder(ranks_file, pattern)
+        for batch in batches:
+            for i in range(len(batch)):  # a row at a time: a text may be very long
+                text = batch.column(1)[i].as_py() or ""
+                leaves = [(n["chars"], n["tokens"]) for n in batch.column(3)[i].as_py() or ()] if known else None
+                tree = SumTree(text, count, leaves or None)
+                tokens, segments, before = tree.tokens, sum(1 for _ in tree.leaves()), tree.encoded
+                for e in batch.column(2)[i].as_py() or ():
+                    tree.edit(e["at"] or 0, e["drop"] or 0, e["put"] or "")
+                held = list(tree.leaves())
+                counts = (len(text), tokens, segments, tree.root.chars, tree.tokens, tree.encoded - before)
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0).slice(i, 1), pa.array(["".join(n.text for n in held)], pa.string()), *(pa.array([c], pa.int64()) for c in counts), pa.array([[{"chars": n.chars, "tokens": n.tokens} for n in held]], _ARROW_LEAVES)],
+                    ["doc_id", "text", *_NAMES, "leaves"],
+                )
+
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    return rows.select("doc_id", "text", "edits", "leaves").mapInArrow(run, f"doc_id {kind}, text string, " + ", ".join(f"{n} long" for n in _NAMES) + f", leaves {_LEAVES}")
+
+
+_NAMES = ("n_chars", "n_tokens", "n_segments", "edited_chars", "edited_tokens", "recoded_chars")
+
+
+def grown(docs: DataFrame, ranks_file: str, pattern: str) -> DataFrame:
+    """(doc_id, text, n_tokens, leaves): the segment tree of each row of docs, by its leaves (characters, tokens)."""
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.lit(None).cast(EDITS).alias("edits"), F.lit(None).cast(_LEAVES).alias("leaves"))
+    return _run(rows, ranks_file, pattern, False).select("doc_id", "text", "n_tokens", "leaves")
+
+
+def gathered(edits: DataFrame) -> DataFrame:
+    """(doc_id, edits) of a table of edits: doc_id, edit_no, at, drop, put, applied in order of edit_no (then of the others)."""
+    one = F.struct("edit_no", F.col("at").cast("long").alias("at"), F.col("drop").cast("long").alias("drop"), F.col("put").cast("string").alias("put"))
+    return edits.groupBy("doc_id").agg(F.transform(F.sort_array(F.collect_list(one)), lambda e: F.struct(e["at"].alias("at"), e["drop"].alias("drop"), e["put"].alias("put"))).alias("edits"))
+
+
+def edited(trees: DataFrame, edits: DataFrame, ranks_file: str, pattern: str) -> DataFrame:
+    """(doc_id, text, n_tokens, leaves, recoded_chars) of trees (from `grown` or from here) after a table of edits. Segments that
+    no edit touches keep their counts; nothing else is encoded."""
+    rows = trees.select("doc_id", "text", "leaves").join(gathered(edits).withColumnRenamed("doc_id", "edited_id"), F.col("doc_id") == F.col("edited_id"), "left")
+    return _run(rows, ranks_file, pattern, True).select("doc_id", "text", F.col("edited_tokens").alias("n_tokens"), "leaves", "recoded_chars")
+
+
+def recounted(docs: DataFrame, ranks_file: str, pattern: str, edits: Column | Callable[[], Column]) -> DataFrame:
+    """(doc_id, n_chars, n_tokens, n_segments, edited_chars, edited_tokens, recoded_chars) per row of docs.
+    edits: a column of EDITS over docs (or a function that makes it), applied in turn; recoded_chars are the characters encoded again for them."""
+    edits = edits if isinstance(edits, Column) else edits()
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), edits.cast(EDITS).alias("edits"), F.lit(None).cast(_LEAVES).alias("leaves"))
+    return _run(rows, ranks_file, pattern, False).select("doc_id", *_NAMES)
