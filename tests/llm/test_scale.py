@@ -362,3 +362,9 @@ def test_every_stage_takes_odd_empty_and_clashing_tables(spark, tmp_path):
     clean = cp.unseen(spark, docs, str(tmp_path)).collect()
     assert {r["doc_id"] for r in clean} == {0, 1, 2, 3, 4, 5, 7, 8, 9, None}
     assert cp.tokens(spark, docs, str(tmp_path)).count() == len(rows) and cp.tokens(spark, docs.limit(0), str(tmp_path)).count() == 0
+
+
+def test_groups_beyond_the_paired_blocks(spark, monkeypatch):
+    """The same corpus with every unsettled group of several blocks grouped anew."""
+    monkeypatch.setattr(near_dup, "PAIRED_BLOCKS", 1)
+    test_pages_of_one_template_are_no_copies_and_hide_none(spark)
