@@ -7,6 +7,7 @@ only about 100 bytes per chunk come back; there is no shuffle. A null or empty c
 from __future__ import annotations
 
 import hashlib
+import time
 from collections.abc import Iterator
 
 import numpy as np
@@ -52,8 +53,9 @@ def chunk_bytes(content: bytes | None, params: ChunkParams) -> list[cutwalk.Cut]
     return next(cuts_of(data, np.array([0, len(data)]), params))
 
 
-def content_defined(files: DataFrame, params: ChunkParams) -> DataFrame:
-    """Chunks by content; params decide whether limits, relaxing or a backup pattern apply."""
+def content_defined(files: DataFrame, params: ChunkParams, clock: bool = False) -> DataFrame:
+    """Chunks by content; params decide whether limits, relaxing or a backup pattern apply. clock: also cut_s and hash_s, the seconds
+    that a piece of files took, on the piece's first chunk."""
     rows = files.select("file_id", "server", "file_type", "content")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -61,16 +63,24 @@ def content_defined(files: DataFrame, params: ChunkParams) -> DataFrame:
             for row, data, offsets in _pieces(batch.column(3)):
                 raw = data.tobytes()
                 index, cols = [], ([], [], [], [], [], [])
+                began, hashing = time.perf_counter(), 0.0
                 for k, cuts in enumerate(cuts_of(data, offsets, params)):
+                    cut_at = time.perf_counter()
                     base = int(offsets[k])
                     for seq, (off, size, kind, level) in enumerate(cuts):
                         index.append(row + k)
                         for c, v in zip(cols, (seq, off, size, hashlib.sha256(raw[base + off : base + off + size]).digest(), kind, level), strict=True):
                             c.append(v)
+                    hashing += time.perf_counter() - cut_at
+                spent = time.perf_counter() - began - hashing
                 who = [batch.column(i).take(pa.array(index, pa.int64())) for i in range(3)]
-                yield pa.RecordBatch.from_arrays([*who, *(pa.array(c, f.type) for c, f in zip(cols, list(ARROW_CHUNKS)[3:], strict=True))], schema=ARROW_CHUNKS)
+                done = pa.RecordBatch.from_arrays([*who, *(pa.array(c, f.type) for c, f in zip(cols, list(ARROW_CHUNKS)[3:], strict=True))], schema=ARROW_CHUNKS)
+                if clock:
+                    for name, s in (("cut_s", spent), ("hash_s", hashing)):
+                        done = done.append_column(name, pa.array([s] * min(1, len(index)) + [0.0] * (len(index) - 1), pa.float64()))
+                yield done
 
-    return rows.mapInArrow(run, CHUNKS)
+    return rows.mapInArrow(run, CHUNKS + (", cut_s double, hash_s double" if clock else ""))
 
 
 def regression(files: DataFrame, params: ChunkParams) -> DataFrame:
@@ -170,7 +180,9 @@ def blocked(blocks: DataFrame, params: ChunkParams) -> DataFrame:
         return out[[x.split()[0] for x in _WALKED.split(", ")]]
 
     walked = found.groupBy("file_id").applyInPandas(walk, _WALKED)
-    placed = walked.join(blocks.select("file_id", "block_no", "block_off", F.octet_length("bytes").alias("n")), "file_id").filter("off >= block_off and off < block_off + n")
+    # All blocks but a file's last have one size, so a chunk's block follows from its offset: no join of cuts with blocks by range.
+    size = blocks.agg(F.max(F.octet_length("bytes"))).first()[0] or 1
+    placed = walked.withColumn("block_no", F.floor(F.col("off") / size).cast("int"))
     lists = placed.groupBy("file_id", "block_no").agg(F.collect_list(F.struct("seq", "off", "len", "cut_kind", "level")).alias("cuts"))
     held = blocks.select("file_id", "server", "file_type", "block_no", "block_off", F.concat("bytes", F.coalesce("tail", F.lit(b""))).alias("all")).join(lists, ["file_id", "block_no"])
     each = held.select("file_id", "server", "file_type", "block_off", "all", F.explode("cuts").alias("c"))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import zlib
 from collections.abc import Iterator
 
@@ -39,25 +40,30 @@ def unpack(codec: str, data: bytes) -> bytes:
     return data
 
 
-def encode(rows: DataFrame, config: CompressConfig, column: str = "payload", keep: bool = True) -> DataFrame:
-    """rows with codec, stored_len and, if keep, the encoded bytes in place of the column's. One Arrow pass, no shuffle."""
+def encode(rows: DataFrame, config: CompressConfig, column: str = "payload", keep: bool = True, clock: bool = False) -> DataFrame:
+    """rows with codec, stored_len and, if keep, the encoded bytes in place of the column's. One Arrow pass, no shuffle.
+    clock: also pack_s, the seconds that a batch took, on its first row."""
     names = [c for c in rows.columns if c != column]
     rows = rows.select(*names, column)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pack = packer(config)
         for batch in batches:
+            began = time.perf_counter()
             done = [("raw", None) if (v := x.as_py()) is None else pack(v) for x in batch.column(len(names))]
             cols = [batch.column(i) for i in range(len(names))]
             cols += [pa.array([d[0] for d in done], pa.string()), pa.array([None if d[1] is None else len(d[1]) for d in done], pa.int32())]
             heads = [*names, "codec", "stored_len"]
+            if clock:
+                cols.append(pa.array([time.perf_counter() - began] * min(1, len(done)) + [0.0] * (len(done) - 1), pa.float64()))
+                heads.append("pack_s")
             if keep:
                 cols.append(pa.array([d[1] for d in done], pa.binary()))
                 heads.append(column)
             yield pa.RecordBatch.from_arrays(cols, heads)
 
     kinds = ", ".join(f"`{n}` {rows.schema[n].dataType.simpleString()}" for n in names)
-    return rows.mapInArrow(run, f"{kinds}, codec string, stored_len int" + (f", `{column}` binary" if keep else ""))
+    return rows.mapInArrow(run, f"{kinds}, codec string, stored_len int" + (", pack_s double" if clock else "") + (f", `{column}` binary" if keep else ""))
 
 
 def decode(rows: DataFrame, column: str = "payload") -> DataFrame:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
-from chunkspark.operators import chunking, policy
+from chunkspark.operators import chunking, policy, reconcile
 from chunkspark.operators.store import Store
 from chunkspark.params import ChunkParams, JobConfig, PolicyConfig
 from chunkspark.session import materialise
@@ -16,9 +16,9 @@ def throttle(spark: SparkSession, job: JobConfig) -> None:
 
 
 def post_process(store: Store, files: DataFrame, params: ChunkParams, rules: PolicyConfig, now: Column) -> int:
-    """Deduplicate the files that qualify. Content of files that don't is never read by the chunker."""
-    fit = policy.candidates(files, rules, now)
-    return store.ingest(fit, chunking.regression(fit, params))
+    """Deduplicate the files that qualify and aren't done in their present state. Content of others is never read by the chunker."""
+    fit = policy.undone(policy.candidates(files, rules, now), store.table("files"))
+    return store.tables()[0] if fit.select("file_id").isEmpty() else store.ingest(fit, chunking.regression(fit, params))
 
 
 def rededup(store: Store, params: ChunkParams, types: DataFrame) -> int:
@@ -29,9 +29,20 @@ def rededup(store: Store, params: ChunkParams, types: DataFrame) -> int:
     return store.ingest(whole, chunking.regression(whole, params))
 
 
+def reconcile_store(store: Store) -> int:
+    """Merge the partitions of a store: every distinct chunk stays once, in the first partition that holds it. Returns how many copies went."""
+    held = store.table("containers").select(F.col("part").alias("partition"), "hash", F.lit(0).cast("long").alias("loc"), "len")
+    log = materialise(reconcile.shuffle_group(held), "merge-log")
+    n = log.count()
+    if n:
+        store.merge(log)
+    return n
+
+
 def run_cycle(store: Store, files: DataFrame, params: ChunkParams, rules: PolicyConfig, now: Column) -> DataFrame:
     """(job, result): one cycle of all jobs in their order."""
     out = [("post_process", post_process(store, files, params, rules, now))]
+    out.append(("reconcile", reconcile_store(store)))
     out.append(("orphans", store.orphans().count()))
     out.append(("compact", store.compact()))
     out.append(("scrub", store.scrub().count()))

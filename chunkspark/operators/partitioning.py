@@ -8,7 +8,10 @@ from pyspark.sql import DataFrame, Window, functions as F
 
 from chunkspark.operators import dedup
 from chunkspark.params import PartitionPlan
+from chunkspark.session import materialise
 
+#: States of a planned partition: it stays as it is, or it is merged with the others of its permanent partition.
+PERMANENT, TEMPORARY = "permanent", "temporary"
 #: Rows of a plan are broadcast up to this many, else joined by shuffle.
 BROADCAST_ROWS = 100_000
 
@@ -55,6 +58,7 @@ class Bin:
     parts: int
     partition: str
     n_chunks: int
+    state: str = PERMANENT
 
 
 def stats(chunks: DataFrame, plan: PartitionPlan) -> DataFrame:
@@ -92,33 +96,33 @@ def pack(rows: list[tuple[str, str, int]], plan: PartitionPlan) -> list[Bin]:
             # Hash ranges hold n/parts chunks on average; a sixth more room covers their spread.
             parts = 1 if n <= most else -(-n * 7 // (most * 6))
             if parts > 1:
-                out += [Bin(perm, temp, k, parts, f"{perm}/{temp}/{k}", -(-n // parts)) for k in range(parts)]
+                out += [Bin(perm, temp, k, parts, f"{perm}/{temp}/{k}", -(-n // parts), TEMPORARY) for k in range(parts)]
                 continue
             i = next((i for i, room in enumerate(free) if room >= n), None)
             if i is None:
                 free.append(most)
                 i = len(free) - 1
             free[i] -= n
-            out.append(Bin(perm, temp, 0, 1, f"{perm}/{i}", n))
+            out.append(Bin(perm, temp, 0, 1, f"{perm}/{i}", n, TEMPORARY))
     return out
 
 
 def planned(chunks: DataFrame, plan: PartitionPlan) -> DataFrame:
-    """(perm, temp, part, parts, partition, n_chunks). Only one row per key comes to the driver."""
+    """(perm, temp, part, parts, partition, n_chunks, state). Only one row per key comes to the driver."""
     bins = pack([(r["perm"], r["temp"], r["n_chunks"]) for r in stats(chunks, plan).collect()], plan)
-    rows = [(b.perm, b.temp, b.part, b.parts, b.partition, b.n_chunks) for b in bins]
-    return chunks.sparkSession.createDataFrame(rows, "perm string, temp string, part int, parts int, partition string, n_chunks long")
+    rows = [(b.perm, b.temp, b.part, b.parts, b.partition, b.n_chunks, b.state) for b in bins]
+    return chunks.sparkSession.createDataFrame(rows, "perm string, temp string, part int, parts int, partition string, n_chunks long, state string")
 
 
-def assign(chunks: DataFrame, plan: PartitionPlan, bins: DataFrame | None = None) -> DataFrame:
-    """chunks with the column partition."""
+def assign(chunks: DataFrame, plan: PartitionPlan, bins: DataFrame | None = None, named: bool = False) -> DataFrame:
+    """chunks with the column partition, and if named with the permanent partition's name and the state."""
     bins = planned(chunks, plan) if bins is None else bins
     temp = F.coalesce(F.col(plan.temp).cast("string"), F.lit("")) if plan.temp else F.lit("")
     keyed = chunks.withColumn("perm", F.coalesce(F.col(plan.perm).cast("string"), F.lit(""))).withColumn("temp", temp)
     lead = F.conv(F.hex(F.substring("hash", 1, 4)), 16, 10).cast("long")
-    small = bins.select("perm", "temp", "part", "parts", "partition")
+    small = bins.select("perm", "temp", "part", "parts", "partition", *(["state"] if named else []))
     small = F.broadcast(small) if bins.count() <= BROADCAST_ROWS else small
-    return keyed.join(small, ["perm", "temp"]).filter((F.col("parts") == 1) | (F.floor(lead * F.col("parts") / F.lit(1 << 32)) == F.col("part"))).drop("perm", "temp", "part", "parts")
+    return keyed.join(small, ["perm", "temp"]).filter((F.col("parts") == 1) | (F.floor(lead * F.col("parts") / F.lit(1 << 32)) == F.col("part"))).drop("temp", "part", "parts", *([] if named else ["perm"]))
 
 
 def within(chunks: DataFrame) -> DataFrame:
@@ -126,6 +130,12 @@ def within(chunks: DataFrame) -> DataFrame:
     return dedup.unique(chunks, "partition")
 
 
+def hybrid(chunks: DataFrame, plan: PartitionPlan) -> DataFrame:
+    """(perm, state, partition, hash, loc, len, copies): phase one under a plan of two levels. A permanent partition whose index
+    exceeds the memory limit works in temporary ones, each within the limit; `reconcile.temporary_level` merges these."""
+    return dedup.unique(assign(chunks, plan, materialise(planned(chunks, plan), "plan"), True), "perm", "state", "partition")
+
+
 def index_memory(distinct: DataFrame, entry_bytes: int) -> DataFrame:
     """(partition, entries, index_bytes) of phase one's result."""
     return distinct.groupBy("partition").agg(F.count("*").alias("entries")).withColumn("index_bytes", F.col("entries") * entry_bytes)

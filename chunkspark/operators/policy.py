@@ -22,10 +22,10 @@ def candidates(files: DataFrame, policy: PolicyConfig, now: Column) -> DataFrame
     return files.filter(keep)
 
 
-def undone(files: DataFrame, stubs: DataFrame) -> DataFrame:
-    """Files without a stub for their present modification time."""
-    done = stubs.select("file_id", "modified_at")
-    return files.join(done, (files["file_id"] == done["file_id"]) & files["modified_at"].eqNullSafe(done["modified_at"]), "left_anti")
+def undone(files: DataFrame, done: DataFrame) -> DataFrame:
+    """Files that weren't done at their present modification time. done: file_id, modified_at."""
+    done = done.select(F.col("file_id").alias("done_id"), F.col("modified_at").alias("done_at"))
+    return files.join(done, (F.col("file_id") == F.col("done_id")) & F.col("modified_at").eqNullSafe(F.col("done_at")), "left_anti")
 
 
 def read_write(accesses: DataFrame) -> DataFrame:

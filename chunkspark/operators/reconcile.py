@@ -10,7 +10,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, Window, functions as F
 
-from chunkspark.operators import partitioning
+from chunkspark.operators import dedup, partitioning
 from chunkspark.params import ReconcileConfig
 from chunkspark.session import materialise
 
@@ -24,13 +24,13 @@ def pair(first: DataFrame, second: DataFrame, hint: str = "shuffle_hash") -> Dat
     return gone.join(kept.hint(hint), "hash").select(*LOG)
 
 
-def shuffle_group(distinct: DataFrame) -> DataFrame:
+def shuffle_group(distinct: DataFrame, *scope: str) -> DataFrame:
     """All partitions in one shuffle: the first partition of each hash keeps it. A hash has at most one row
-    per partition, and the minimum is combined before the shuffle."""
-    kept = distinct.groupBy("hash").agg(F.min("partition").alias("keep_partition"), F.count("*").alias("n")).filter("n > 1").drop("n")
-    gone = distinct.join(kept, "hash")
-    home = gone.filter("partition = keep_partition").select("hash", F.col("loc").alias("keep_loc"))
-    return gone.filter("partition <> keep_partition").join(home, "hash").select(F.col("partition").alias("dup_partition"), F.col("loc").alias("dup_loc"), "keep_partition", "keep_loc", "hash", "len")
+    per partition, and the minimum is combined before the shuffle. scope: columns within which partitions are reconciled."""
+    kept = distinct.groupBy(*scope, "hash").agg(F.min("partition").alias("keep_partition"), F.count("*").alias("n")).filter("n > 1").drop("n")
+    gone = distinct.join(kept, [*scope, "hash"])
+    home = gone.filter("partition = keep_partition").select(*scope, "hash", F.col("loc").alias("keep_loc"))
+    return gone.filter("partition <> keep_partition").join(home, [*scope, "hash"]).select(F.col("partition").alias("dup_partition"), F.col("loc").alias("dup_loc"), "keep_partition", "keep_loc", "hash", "len")
 
 
 @dataclass(frozen=True)
@@ -111,7 +111,7 @@ def alike(distinct: DataFrame, k: int, least: float) -> DataFrame:
 
 def gain_estimate(distinct: DataFrame, one_in: int) -> DataFrame:
     """(stored_bytes, gain_bytes): what full reconciliation would free, from one in `one_in` hashes."""
-    some = distinct.filter(F.pmod(F.xxhash64("hash"), F.lit(one_in)) == 0)
+    some = distinct.filter(dedup.sampled(F.col("hash"), one_in))
     by = some.groupBy("hash").agg(F.count("*").alias("n"), F.first("len").cast("long").alias("len"))
     return by.agg((F.sum(F.col("len") * F.col("n")) * one_in).alias("stored_bytes"), (F.sum(F.col("len") * (F.col("n") - 1)) * one_in).alias("gain_bytes"))
 
@@ -122,6 +122,12 @@ def choose(distinct: DataFrame, one_in: int = 64, least_gain: float = 0.01) -> s
     return "full" if (r["gain_bytes"] or 0) > least_gain * (r["stored_bytes"] or 1) else "deferred"
 
 
+def temporary_level(distinct: DataFrame) -> DataFrame:
+    """The merge log that makes each permanent partition whole again: its temporary partitions are reconciled with each other,
+    permanent ones never. distinct: phase one with perm and state (partitioning.hybrid)."""
+    return shuffle_group(distinct.filter(F.col("state") == partitioning.TEMPORARY), "perm")
+
+
 def survivors(distinct: DataFrame, log: DataFrame) -> DataFrame:
     """What is stored after the merge log is applied."""
     return distinct.join(log.select(F.col("dup_partition").alias("partition"), "hash"), ["partition", "hash"], "left_anti")
@@ -133,14 +139,3 @@ def deferred(distinct: DataFrame, first: list[str]) -> tuple[DataFrame, DataFram
     now = selective(distinct, first)
     later = shuffle_group(survivors(distinct, now))
     return now, later
-
-
-def merged_references(references: DataFrame, log: DataFrame) -> DataFrame:
-    """references (partition, hash, keep_loc, ...) pointed at the copy that stays."""
-    moved = log.select(F.col("dup_partition").alias("partition"), "hash", F.col("keep_loc").alias("moved_loc"))
-    return references.join(moved, ["partition", "hash"], "left").withColumn("keep_loc", F.coalesce("moved_loc", "keep_loc")).drop("moved_loc")
-
-
-def order_of(distinct: DataFrame) -> DataFrame:
-    """(partition, position) in the order that decides which copy stays."""
-    return distinct.select("partition").distinct().withColumn("position", F.row_number().over(Window.orderBy("partition")))

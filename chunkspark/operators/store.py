@@ -2,14 +2,19 @@
 
 A store is a folder of versions. A version is complete Parquet tables:
 
-  containers/  container_id, generation, voffset, hash, len, stored_len, codec, payload   (T6)
+  containers/  container_id, generation, voffset, part, hash, len, stored_len, codec, payload   (T6)
   redirect/    container_id, generation, voffset, poffset                                   (T7)
   stubs/       file_id, seq, off, len, container_id, voffset, hash                          (T4, one row per reference)
   extents/     file_id, off, len, bytes, write_seq                                          (T8)
+  files/       file_id, modified_at: which state of which file has been deduplicated
 
 A version's folder is filled first and then named in `versions/`, a one-row table, so a reader sees
 all of it or none; what a crash leaves behind is an unnamed folder. Stub references are rows, not one
-array per file, so a file of any size is spread over tasks."""
+array per file, so a file of any size is spread over tasks.
+
+Containers lie in folders of BIN container numbers each, and a version lists these folders. Jobs that rewrite
+containers replace the folders of the containers they touch; the others keep their files. `part` is the partition
+that a chunk was deduplicated in ('' if there are none); `merge` applies a merge log of partitions to stubs and containers."""
 
 from __future__ import annotations
 
@@ -28,13 +33,22 @@ from chunkspark.schema import EXTENTS
 from chunkspark.session import materialise
 
 SCHEMAS = {
-    "containers": "container_id int, generation int, voffset long, hash binary, len int, stored_len int, codec string, payload binary",
+    "containers": "container_id int, generation int, voffset long, part string, hash binary, len int, stored_len int, codec string, payload binary",
     "redirect": "container_id int, generation int, voffset long, poffset long",
     "stubs": "file_id string, seq int, off long, len int, container_id int, voffset long, hash binary",
     "extents": EXTENTS,
+    "files": "file_id string, modified_at timestamp",
 }
 
 
+#: Containers whose files share a folder, and how many containers or folders are named in a plan.
+BIN, NAMED = 16, 5000
+
+
+def _bin(path: str) -> str:
+    return path.rpartition("/bin=")[2]
+
+
 @dataclass
 class Store:
     spark: SparkSession
@@ -57,33 +71,51 @@ class Store:
         paths = self.tables()[1].get(name)
         return self.spark.read.schema(SCHEMAS[name]).parquet(*paths) if paths else self.spark.createDataFrame([], SCHEMAS[name])
 
-    def commit(self, add: dict[str, DataFrame] | None = None, put: dict[str, DataFrame] | None = None) -> int:
-        """Write rows to add to tables and tables to put in place of old ones, then name the new version."""
+    def commit(self, add: dict[str, DataFrame] | None = None, put: dict[str, DataFrame] | None = None, bins: list[int] | None = None) -> int:
+        """Write rows to add to tables and tables to put in place of old ones, then name the new version. bins: the only
+        folders of containers that `put` replaces."""
         version, where = self.tables()
         version += 1
         for frames, keep in ((add or {}, True), (put or {}, False)):
             for name, frame in frames.items():
                 path = f"{self.config.root}/data/v{version}/{name}"
-                frame.select(*[c.split()[0] for c in SCHEMAS[name].split(", ")]).write.mode("overwrite").parquet(path)
-                where[name] = [*(where.get(name, []) if keep else []), path]
+                old = where.get(name, []) if keep else []
+                rows = frame.select(*[c.split()[0] for c in SCHEMAS[name].split(", ")])
+                if name == "containers":
+                    rows.withColumn("bin", F.floor(F.col("container_id") / BIN)).write.mode("overwrite").partitionBy("bin").parquet(path)
+                    if not keep and bins is not None:
+                        old = [p for p in where.get(name, []) if int(_bin(p)) not in bins]
+                    where[name] = [*old, *self._folders(path)]
+                else:
+                    rows.write.mode("overwrite").parquet(path)
+                    where[name] = [*old, path]
         row = self.spark.createDataFrame([(version, where)], "version int, tables map<string,array<string>>")
         row.coalesce(1).write.mode("append").parquet(f"{self.config.root}/versions")
         return version
 
+    def _folders(self, path: str) -> list[str]:
+        where = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        found = where.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).listStatus(where)
+        return sorted(f"{path}/{f.getPath().getName()}" for f in found if f.getPath().getName().startswith("bin="))
+
     # -- filling ------------------------------------------------------------------------------------------
 
     def ingest(self, files: DataFrame, chunks: DataFrame) -> int:
-        """Deduplicate chunks of files against each other and the store, append the new ones, and put stubs in the
+        """Deduplicate chunks of files against each other and the store (within the column `partition`, if chunks have it), append the new ones, and put stubs in the
         place of the files. A file that was stored before gets its new stub, and its overwritten
         ranges are dropped, as `files` holds them by now."""
-        refs = dedup.references(chunks)
-        held = self.table("containers").select("hash", "container_id", "voffset")
-        new = refs.filter("is_new").join(held, "hash", "left_anti").select("file_id", "off", "len", "hash")
+        if "partition" not in chunks.columns:
+            chunks = chunks.withColumn("partition", F.lit(""))
+        refs = dedup.references(dedup.ordered(chunks), "partition").withColumnRenamed("partition", "part")
+        held = self.table("containers").select("part", "hash", "container_id", "voffset")
+        new = refs.filter("is_new").join(held, ["part", "hash"], "left_anti").select("file_id", "off", "len", "part", "hash")
         base = (held.agg(F.max("container_id")).first()[0] if not held.isEmpty() else None) or 0
         placed = materialise(self._placed(compress.encode(compress.payloads(new, files), self.config.compress), base + 1), "placed")
-        where = held.unionByName(placed.select("hash", "container_id", "voffset"))
-        stubs = refs.select("file_id", "seq", "off", "len", "hash").join(where, "hash")
+        where = held.unionByName(placed.select("part", "hash", "container_id", "voffset"))
+        stubs = refs.select("file_id", "seq", "off", "len", "part", "hash").join(where, ["part", "hash"])
         add = {"containers": placed.withColumn("generation", F.lit(0)).sortWithinPartitions("container_id", "voffset")}
+        if "modified_at" in files.columns:
+            add["files"] = files
         old = self.table("stubs")
         if old.isEmpty():
             return self.commit(add | {"stubs": stubs})
@@ -115,8 +147,8 @@ class Store:
         asked = asked.select("file_id", F.col("from").cast("long").alias("from"), F.col("size").cast("long").alias("size"))
         end = F.col("from") + F.col("size")
         refs = self.table("stubs").join(asked, "file_id").filter((F.col("off") < end) & (F.col("off") + F.col("len") > F.col("from")))
-        bodies = compress.decode(self.table("containers").select("container_id", "voffset", "codec", "payload"))
-        pieces = refs.join(bodies.select("container_id", "voffset", "payload"), ["container_id", "voffset"])
+        refs = materialise(refs.select("file_id", "from", "size", "off", "container_id", "voffset"), "wanted")
+        pieces = refs.join(self._bodies(refs), ["container_id", "voffset"])
         over = self.table("extents").join(asked, "file_id").filter((F.col("off") < end) & (F.col("off") + F.col("len") > F.col("from")))
         every = pieces.select("file_id", "from", "size", "off", F.col("payload").alias("bytes"), F.lit(-1).cast("long").alias("write_seq")).unionByName(over.select("file_id", "from", "size", "off", "bytes", "write_seq"))
 
@@ -132,6 +164,21 @@ class Store:
 
         return every.groupBy("file_id", "from", "size").applyInPandas(build, "file_id string, `from` long, size long, content binary")
 
+    def _bodies(self, refs: DataFrame) -> DataFrame:
+        """(container_id, voffset, payload) of the chunks that refs name, decoded. Only their containers are read, if a plan can
+        name them: their folders are listed and their numbers reach the scan as a filter; only wanted chunks are decoded."""
+        wanted = refs.select("container_id", "voffset").distinct()
+        ids = [r[0] for r in wanted.select("container_id").distinct().limit(NAMED + 1).collect()]
+        held = self.table("containers")
+        paths = self.tables()[1].get("containers")
+        if paths and len(ids) <= NAMED:
+            bins = {i // BIN for i in ids}
+            paths = [p for p in paths if int(_bin(p)) in bins]
+            held = self.spark.read.schema(SCHEMAS["containers"]).parquet(*paths) if paths else held.limit(0)
+            held = held.filter(F.col("container_id").isin(ids))
+        found = held.select("container_id", "voffset", "codec", "payload").join(wanted, ["container_id", "voffset"])
+        return compress.decode(found).select("container_id", "voffset", "payload")
+
     def materialize(self, file_ids: DataFrame | None = None) -> DataFrame:
         """(file_id, content) of whole files. A file is one output cell; ranges serve larger ones."""
         ends = self.table("stubs").select("file_id", (F.col("off") + F.col("len")).alias("end")).unionByName(self.table("extents").select("file_id", (F.col("off") + F.col("len")).alias("end")))
@@ -153,35 +200,77 @@ class Store:
 
     # -- background jobs ----------------------------------------------------------------------------------
 
+    def covered(self) -> DataFrame:
+        """(file_id, o, e): the union of each file's overwritten ranges, as disjoint runs."""
+        order = Window.partitionBy("file_id").orderBy("off", "e")
+        rows = self.table("extents").filter("len > 0").select("file_id", "off", (F.col("off") + F.col("len")).alias("e"))
+        rows = rows.withColumn("reach", F.max("e").over(order.rowsBetween(Window.unboundedPreceding, -1)))
+        rows = rows.withColumn("run", F.count_if(F.col("reach").isNull() | (F.col("off") > F.col("reach"))).over(order.rowsBetween(Window.unboundedPreceding, 0)))
+        return rows.groupBy("file_id", "run").agg(F.min("off").alias("o"), F.max("e").alias("e")).drop("run")
+
+    def needed(self) -> DataFrame:
+        """(file_id, container_id, voffset): references that files still read. One whose whole range was overwritten, by one
+        extent or by several, doesn't count. Each reference looks at the last run that begins no later than it, found by one
+        window over references and runs, not by a join of ranges."""
+        refs = self.table("stubs").select("file_id", "off", (F.col("off") + F.col("len")).alias("end"), "container_id", "voffset", F.lit(1).alias("kind"))
+        none = F.lit(None)
+        runs = self.covered().select("file_id", F.col("o").alias("off"), F.col("e").alias("end"), none.cast("int").alias("container_id"), none.cast("long").alias("voffset"), F.lit(0).alias("kind"))
+        touched = refs.join(runs.select("file_id").distinct(), "file_id", "left_semi")
+        order = Window.partitionBy("file_id").orderBy("off", "kind").rowsBetween(Window.unboundedPreceding, 0)
+        both = touched.unionByName(runs).withColumn("upto", F.max(F.when(F.col("kind") == 0, F.col("end"))).over(order))
+        needed = both.filter((F.col("kind") == 1) & (F.col("upto").isNull() | (F.col("upto") < F.col("end")))).select("file_id", "container_id", "voffset")
+        return needed.unionByName(refs.join(runs.select("file_id").distinct(), "file_id", "left_anti").select("file_id", "container_id", "voffset"))
+
     def orphans(self) -> DataFrame:
-        """(container_id, voffset, hash): chunks that no file needs. A reference whose whole range was overwritten
-        by one extent doesn't count."""
-        refs, over = self.table("stubs"), self.table("extents").select("file_id", F.col("off").alias("o"), F.col("len").alias("n"))
-        buried = refs.join(over, "file_id").filter((F.col("o") <= F.col("off")) & (F.col("o") + F.col("n") >= F.col("off") + F.col("len"))).select("file_id", "seq").distinct()
-        needed = refs.join(buried, ["file_id", "seq"], "left_anti").select("container_id", "voffset").distinct()
+        """(container_id, voffset, hash): chunks that no file needs."""
+        needed = self.needed().select("container_id", "voffset").distinct()
         return self.table("containers").select("container_id", "voffset", "hash").join(needed, ["container_id", "voffset"], "left_anti")
 
-    def liveness(self) -> DataFrame:
-        """(container_id, stored_bytes, live_bytes, live_ratio)."""
-        dead = self.orphans().select("container_id", "voffset", F.lit(True).alias("dead"))
+    def liveness(self, dead: DataFrame | None = None) -> DataFrame:
+        """(container_id, stored_bytes, live_bytes, live_ratio). dead: container_id, voffset; the orphans unless given."""
+        dead = (self.orphans() if dead is None else dead).select("container_id", "voffset", F.lit(True).alias("dead"))
         held = self.table("containers").select("container_id", "voffset", "stored_len").join(dead, ["container_id", "voffset"], "left")
         out = held.groupBy("container_id").agg(F.sum("stored_len").alias("stored_bytes"), F.sum(F.when(F.col("dead").isNull(), F.col("stored_len")).otherwise(F.lit(0))).alias("live_bytes"))
         return out.withColumn("live_ratio", F.round(F.col("live_bytes") / F.col("stored_bytes"), 6))
 
-    def compact(self) -> int:
-        """Rewrite containers below the live ratio without their orphans, in a new generation. Chunk ids stay;
-        a redirection row maps each to its place."""
-        low = self.liveness().filter(F.col("live_ratio") < self.config.min_live_ratio).select("container_id", F.lit(True).alias("low"))
-        dead = self.orphans().select("container_id", "voffset", F.lit(True).alias("dead"))
-        held = self.table("containers").join(low, "container_id", "left").join(dead, ["container_id", "voffset"], "left").filter(F.col("low").isNull() | F.col("dead").isNull())
-        held = held.withColumn("generation", F.col("generation") + F.when(F.col("low"), 1).otherwise(0))
+    def _bins(self, containers: DataFrame) -> tuple[list[int], DataFrame]:
+        """The folders of the named containers (bounded by the store's folders, which a version lists), and all rows in them."""
+        bins = [int(r[0]) for r in containers.select(F.floor(F.col("container_id") / BIN)).distinct().collect()]
+        paths = [p for p in self.tables()[1].get("containers", []) if int(_bin(p)) in set(bins)]
+        return bins, self.spark.read.schema(SCHEMAS["containers"]).parquet(*paths) if paths else self.table("containers").limit(0)
+
+    def _without(self, dead: DataFrame, least_ratio: float) -> tuple[dict[str, DataFrame], list[int]]:
+        """Tables to put, and folders to replace, to rewrite containers whose live ratio is below least_ratio without their dead
+        chunks, in a new generation. Chunk ids stay; a redirection row maps each to its place."""
+        dead = materialise(dead.select("container_id", "voffset"), "dead")
+        low = materialise(self.liveness(dead).filter(F.col("live_ratio") < least_ratio).select("container_id", F.lit(True).alias("low")), "low")
+        bins, rows = self._bins(low)
+        held = rows.join(F.broadcast(low) if len(bins) <= NAMED else low, "container_id", "left").join(dead.withColumn("dead", F.lit(True)), ["container_id", "voffset"], "left")
+        held = held.filter(F.col("low").isNull() | F.col("dead").isNull()).withColumn("generation", F.col("generation") + F.when(F.col("low"), 1).otherwise(0))
         order = Window.partitionBy("container_id").orderBy("voffset")
         moved = held.filter("low").select("container_id", "generation", "voffset", (F.sum("stored_len").over(order) - F.col("stored_len")).cast("long").alias("poffset"))
         kept = self.table("redirect").join(low, "container_id", "left_anti")
-        return self.commit(put={"containers": held.drop("low", "dead"), "redirect": kept.unionByName(moved)})
+        return {"containers": held.drop("low", "dead"), "redirect": kept.unionByName(moved)}, bins
+
+    def compact(self) -> int:
+        """Rewrite containers below the live ratio without their orphans."""
+        put, bins = self._without(self.orphans(), self.config.min_live_ratio)
+        return self.commit(put=put, bins=bins) if bins else self.tables()[0]
+
+    def merge(self, log: DataFrame) -> int:
+        """Apply a merge log of partitions (dup_partition, keep_partition, hash): stubs of chunks that go point at the copies that
+        stay, and the containers that held them are written anew without them."""
+        where = self.table("containers").select("part", "hash", "container_id", "voffset")
+        gone = log.select(F.col("dup_partition").alias("part"), "hash", F.col("keep_partition").alias("keep")).join(where, ["part", "hash"])
+        kept = where.select(F.col("part").alias("keep"), "hash", F.col("container_id").alias("keep_container"), F.col("voffset").alias("keep_voffset"))
+        moved = materialise(gone.join(kept, ["keep", "hash"]).select("container_id", "voffset", "keep_container", "keep_voffset"), "moved")
+        put, bins = self._without(moved, 1.0)
+        stubs = self.table("stubs").join(moved, ["container_id", "voffset"], "left")
+        stubs = stubs.withColumn("container_id", F.coalesce("keep_container", "container_id")).withColumn("voffset", F.coalesce("keep_voffset", "voffset"))
+        return self.commit(put=put | {"stubs": stubs}, bins=bins) if bins else self.tables()[0]
 
     def scrub(self) -> DataFrame:
-        """(kind, container_id, voffset, file_id): chunks whose bytes don't match their hash, references without a
+        """(kind, container_id, voffset, file_id): chunks whose bytes don't match their hash, references that are still read and have no
         chunk, and gaps between a file's references."""
 
         def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -200,7 +289,7 @@ class Store:
         none = F.lit(None).cast("string").alias("file_id")
         bodies = self.table("containers")
         damaged = bodies.select("container_id", "voffset", "hash", "codec", "payload").mapInArrow(test, "container_id int, voffset long")
-        dangling = self.table("stubs").join(bodies.select("container_id", "voffset"), ["container_id", "voffset"], "left_anti")
+        dangling = self.needed().join(bodies.select("container_id", "voffset"), ["container_id", "voffset"], "left_anti")
         order = Window.partitionBy("file_id").orderBy("off")
         before = F.coalesce(F.lag(F.col("off") + F.col("len")).over(order), F.lit(0))
         gaps = self.table("stubs").select("file_id", "container_id", "voffset", (F.col("off") != before).alias("gap")).filter("gap")
@@ -210,13 +299,13 @@ class Store:
     def repair(self, files: DataFrame, chunks: DataFrame) -> int:
         """Replace damaged chunks by the bytes of a file that still holds them. Returns how many were mended."""
         bad = self.scrub().filter("kind = 'damaged'").select("container_id", "voffset")
-        lost = self.table("containers").join(bad, ["container_id", "voffset"]).select("hash", "container_id", "generation", "voffset")
+        lost = self.table("containers").join(bad, ["container_id", "voffset"]).select("hash", "part", "container_id", "generation", "voffset")
         source = chunks.join(lost.select("hash"), "hash").groupBy("hash").agg(F.min_by(F.struct("file_id", "off", "len"), dedup.place(F.col("file_id"), F.col("seq"))).alias("s"))
         found = compress.payloads(source.select("s.file_id", "s.off", "s.len", "hash"), files).filter(F.unhex(F.sha2("payload", 256)) == F.col("hash"))
-        mended = compress.encode(found.select("hash", "len", "payload"), self.config.compress).join(lost, "hash")
+        mended = materialise(compress.encode(found.select("hash", "len", "payload"), self.config.compress).join(lost, "hash"), "mended")
         n = mended.count()
         if n:
-            fixed = mended.select("container_id", "generation", "voffset", "hash", "len", "stored_len", "codec", "payload")
-            rest = self.table("containers").join(mended.select("container_id", "voffset"), ["container_id", "voffset"], "left_anti")
-            self.commit(put={"containers": rest.unionByName(fixed)})
+            bins, rows = self._bins(mended)
+            fixed = mended.select(*[c.split()[0] for c in SCHEMAS["containers"].split(", ")])
+            self.commit(put={"containers": rows.join(mended.select("container_id", "voffset"), ["container_id", "voffset"], "left_anti").unionByName(fixed)}, bins=bins)
         return n

@@ -320,12 +320,24 @@ def metadata_volume(spark: SparkSession, d: str) -> DataFrame:
     return metrics.metadata(_all_methods(_doc(spark, d)), 48, "method", "bits")
 
 
-@query()
+@query(
+    o.query(
+        "SELECT e.savings, e.n_unique, s.savings AS sampled FROM (" + o.savings("chunks") + ") e, (" + o.savings("part_of") + ") s",
+        o.chunks(TEST, "doc"),
+        "part_of AS (SELECT * FROM chunks WHERE ('0x' || substr(hash, 1, 8))::BIGINT % 8 = 0)",
+    )
+)
 def savings_sampled(spark: SparkSession, d: str) -> DataFrame:
-    """Savings from a sample by hash and distinct chunks by sketch, beside the exact figures."""
+    """Savings from a sample by hash beside the exact figure."""
+    c = materialise(_chunks(spark, d).select("file_id", "seq", "hash", "len"), "chunks")
+    return dedup.savings(c).select("savings", "n_unique").crossJoin(dedup.savings_sampled(c, 8).select(F.col("savings").alias("sampled")))
+
+
+@query()
+def unique_estimated(spark: SparkSession, d: str) -> DataFrame:
+    """Distinct chunks by sketch beside the exact number."""
     c = materialise(_chunks(spark, d).select("file_id", "seq", "hash", "len"), "chunks")
-    exact, some, guess = dedup.savings(c), dedup.savings_sampled(c, 8), dedup.unique_estimate(c)
-    return exact.select("savings", "n_unique").crossJoin(some.select(F.col("savings").alias("sampled"))).crossJoin(guess.select("n_unique_estimate"))
+    return dedup.savings(c).select("n_unique").crossJoin(dedup.unique_estimate(c).select("n_unique_estimate"))
 
 
 # -- duplicates ----------------------------------------------------------------------------------------------
@@ -345,6 +357,14 @@ def duplicate_refs(spark: SparkSession, d: str) -> DataFrame:
     return _hex(refs.join(copies, "hash").select("file_id", "seq", "hash", "copies"))
 
 
+@query(o.query("SELECT file_id, seq, row_number() OVER (PARTITION BY hash ORDER BY file_id, seq) = 1 AS is_new, first_value(file_id) OVER (PARTITION BY hash ORDER BY file_id, seq) AS keep_file FROM chunks", o.chunks(TEST, "doc")))
+def first_occurrences(spark: SparkSession, d: str) -> DataFrame:
+    """Each chunk, whether it is the first of its hash by file and offset, and the file that holds that one."""
+    refs = materialise(dedup.references(dedup.ordered(_chunks(spark, d))), "references")
+    first = refs.filter("is_new").select("hash", F.col("file_id").alias("keep_file"))
+    return refs.join(first, "hash").select("file_id", "seq", "is_new", "keep_file")
+
+
 @query(
     o.query(
         f"SELECT copies, count(*) AS n_hashes, sum(len * copies)::BIGINT AS bytes, round(copies * count(*) / sum(copies * count(*)) OVER (), 6) AS share FROM ({_UNIQUE}) GROUP BY copies",
@@ -513,8 +533,8 @@ def partition_stats(spark: SparkSession, d: str) -> DataFrame:
     return partitioning.stats(_chunks(spark, d), PartitionPlan(count=3))
 
 
-def _plan_query(name: str, plan: Callable[[DataFrame], PartitionPlan]) -> None:
-    @query(name=name)
+def _plan_query(name: str, plan: Callable[[DataFrame], PartitionPlan], sql: str | None = None) -> None:
+    @query(sql, name)
     def run(spark: SparkSession, d: str) -> DataFrame:
         c = materialise(_chunks(spark, d), "chunks")
         return partitioning.planned(c, plan(c))
@@ -525,7 +545,18 @@ def _tenth(c: DataFrame) -> int:
     return max(6, c.select("hash").distinct().count() // 10 * 6)
 
 
-_plan_query("partition_plan_memory_bound", lambda c: PartitionPlan(perm="server", temp=None, ram_limit=_tenth(c)))
+_SPLIT = (
+    "keys AS (SELECT server AS perm, count(DISTINCT hash) AS n FROM chunks GROUP BY server), room AS (SELECT greatest(6, count(DISTINCT hash) // 10 * 6) // 6 AS most FROM chunks), "
+    "cut AS (SELECT perm, n, most, CASE WHEN n <= most THEN 1 ELSE (n * 7 + most * 6 - 1) // (most * 6) END AS parts FROM keys, room)"
+)
+_plan_query(
+    "partition_plan_memory_bound", lambda c: PartitionPlan(perm="server", temp=None, ram_limit=_tenth(c)),
+    o.query(
+        "SELECT perm, '' AS temp, k::INT AS part, parts::INT AS parts, CASE WHEN n <= most THEN perm || '/0' ELSE perm || '//' || k END AS partition, CASE WHEN n <= most THEN n ELSE (n + parts - 1) // parts END AS n_chunks, "
+        "CASE WHEN n <= most THEN 'permanent' ELSE 'temporary' END AS state FROM (SELECT *, unnest(range(0, parts)) AS k FROM cut)",
+        o.chunks(TEST, "doc"), _SPLIT,
+    ),
+)
 _plan_query("partition_plan_hybrid", lambda c: PartitionPlan(perm="server", temp="file_type", ram_limit=_tenth(c)))
 _plan_query("partition_plan_three", lambda c: PartitionPlan(perm="server", temp="file_type", count=3))
 
@@ -539,6 +570,30 @@ def partition_memory(spark: SparkSession, d: str) -> DataFrame:
     return partitioning.index_memory(partitioning.within(part), 6).withColumn("ram_limit", F.lit(limit))
 
 
+@query(o.query("SELECT server AS perm, hash, min(len) AS len FROM chunks GROUP BY ALL", o.chunks(TEST, "doc")))
+def hybrid_dedup(spark: SparkSession, d: str) -> DataFrame:
+    """Two levels end to end: servers stay, types are temporary where a server exceeds the limit; each partition is deduplicated
+    by itself, then the temporary ones of a server are merged."""
+    c = materialise(_chunks(spark, d), "chunks")
+    u = materialise(partitioning.hybrid(c, PartitionPlan(perm="server", temp="file_type", ram_limit=max(6, _tenth(c) // 8))), "phase-one")
+    return _hex(reconcile.survivors(u, reconcile.temporary_level(u)).select("perm", "hash", "len"))
+
+
+@query(
+    o.query(
+        "SELECT n AS temporary_chunks, m AS permanent_chunks, n - m AS merged FROM (SELECT count(*) AS n FROM (SELECT DISTINCT server, file_type, hash FROM chunks)), (SELECT count(*) AS m FROM (SELECT DISTINCT server, hash FROM chunks))",
+        o.chunks(TEST, "doc"),
+    )
+)
+def hybrid_levels(spark: SparkSession, d: str) -> DataFrame:
+    """Chunks stored by (server, type), by server once the temporary level is merged, and the entries of that merge log."""
+    part = _chunks(spark, d).withColumn("perm", F.col("server")).withColumn("state", F.lit(partitioning.TEMPORARY)).withColumn("partition", F.concat_ws("/", "server", "file_type"))
+    u = materialise(dedup.unique(part, "perm", "state", "partition"), "phase-one")
+    log = materialise(reconcile.temporary_level(u), "merge-log")
+    kept = reconcile.survivors(u, log).agg(F.count("*").alias("permanent_chunks"))
+    return u.agg(F.count("*").alias("temporary_chunks")).crossJoin(kept).crossJoin(log.agg(F.count("*").alias("merged")))
+
+
 # -- index ---------------------------------------------------------------------------------------------------
 
 
@@ -587,6 +642,17 @@ def index_replay_costs(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
+@query(
+    o.query(
+        "SELECT config, file_type AS partition, 2 * count(*) AS lookups, 2 * count(*) - count(DISTINCT hash) AS duplicates, count(DISTINCT hash) AS entries FROM chunks, (SELECT unnest(['full', 'compact', 'no_prefetch']) AS config) GROUP BY ALL",
+        o.chunks(TEST, "doc"),
+    )
+)
+def index_replay_twice(spark: SparkSession, d: str) -> DataFrame:
+    """What each kind of index says of a corpus that arrives twice."""
+    return index_replay_costs(spark, d).select("config", "partition", "lookups", "duplicates", "entries")
+
+
 _MODEL = ORACLE["index_memory_model"]
 
 
@@ -659,7 +725,21 @@ def reconciled_later(spark: SparkSession, d: str) -> DataFrame:
     return left.agg(F.count("*").alias("stored"))
 
 
-@query()
+_GROUPED = (
+    "dist AS (SELECT DISTINCT server, hash FROM chunks), nth AS (SELECT server, row_number() OVER (ORDER BY server) - 1 AS i FROM (SELECT DISTINCT server FROM chunks)), "
+    "whole AS (SELECT count(*) AS n, count(DISTINCT hash) AS u FROM dist), servers AS (SELECT count(*) AS k FROM nth), firsts AS (SELECT hash, min(i) AS i FROM dist JOIN nth USING (server) GROUP BY hash), "
+    "steps AS (SELECT g, unnest(range(1, (k + g - 1) // g)) AS p FROM servers, (SELECT unnest([5, 10, 20]) AS g)), "
+    "costs AS (SELECT g, sum((SELECT count(*) FROM firsts WHERE i < p * g)) AS scanned FROM steps GROUP BY g)"
+)
+
+
+@query(
+    o.query(
+        "SELECT s AS strategy, g::INT AS \"group\", ((k + g - 1) // g)::INT AS passes, coalesce(scanned, 0)::BIGINT AS scanned, n - u AS log_entries, u AS unique_after FROM (SELECT unnest(['iterative_hash', 'sort_merge']) AS s), (SELECT unnest([5, 10, 20]) AS g) LEFT JOIN costs USING (g), servers, whole "
+        "UNION ALL SELECT 'shuffle_group', 20, 1, n, n - u, u FROM whole",
+        o.chunks(TEST, "doc"), _GROUPED,
+    )
+)
 def reconcile_cost(spark: SparkSession, d: str) -> DataFrame:
     """Passes, records scanned and log entries by strategy and group size."""
     u = _distinct(spark, d)
@@ -673,13 +753,25 @@ def reconcile_cost(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(out, "strategy string, group int, passes int, scanned long, log_entries long, unique_after long")
 
 
-@query()
+_ALIKE = (
+    "dist AS (SELECT DISTINCT server AS p, hash FROM chunks), low AS (SELECT * FROM (SELECT p, hash, row_number() OVER (PARTITION BY p ORDER BY hash) AS r FROM dist) WHERE r <= 64), "
+    "pairs AS (SELECT DISTINCT a.p AS a, b.p AS b FROM low a JOIN low b ON a.hash = b.hash AND a.p < b.p), "
+    "joint AS (SELECT a, b, hash, count(*) AS n FROM pairs JOIN low ON p = a OR p = b GROUP BY ALL), least AS (SELECT *, row_number() OVER (PARTITION BY a, b ORDER BY hash) AS r FROM joint)"
+)
+
+
+@query(o.query("SELECT a, b, likeness FROM (SELECT a, b, round(sum((n = 2)::INT) / count(*), 6) AS likeness FROM least WHERE r <= 64 GROUP BY a, b) WHERE likeness >= 0.01", o.chunks(TEST, "doc"), _ALIKE))
 def partitions_alike(spark: SparkSession, d: str) -> DataFrame:
     """Pairs of partitions worth reconciling, by sketch."""
     return reconcile.alike(_distinct(spark, d), 64, 0.01)
 
 
-@query()
+@query(
+    o.query(
+        "SELECT *, CASE WHEN gain_bytes > 0.01 * stored_bytes THEN 'full' ELSE 'deferred' END AS choice FROM (SELECT (8 * sum(len * n))::BIGINT AS stored_bytes, (8 * sum(len * (n - 1)))::BIGINT AS gain_bytes FROM (SELECT hash, min(len) AS len, count(DISTINCT server) AS n FROM chunks WHERE ('0x' || substr(hash, 1, 8))::BIGINT % 8 = 0 GROUP BY hash))",
+        o.chunks(TEST, "doc"),
+    )
+)
 def reconcile_gain_estimate(spark: SparkSession, d: str) -> DataFrame:
     u = _distinct(spark, d)
     return reconcile.gain_estimate(u, 8).withColumn("choice", F.lit(reconcile.choose(u, 8)))
@@ -741,7 +833,8 @@ def dirty_blocks(spark: SparkSession, d: str) -> DataFrame:
     return store.dirty_blocks(256).groupBy("file_id").agg(F.sum("n_dirty").alias("n_dirty"))
 
 
-_NEEDED = "needed AS (SELECT DISTINCT hash FROM chunks c WHERE NOT EXISTS (SELECT 1 FROM writes w WHERE w.file_id = c.file_id AND w.off <= c.off AND w.off + w.len >= c.off + c.len))"
+# A chunk is needed unless every one of its bytes was overwritten, by whichever writes.
+_NEEDED = "bytes AS (SELECT DISTINCT file_id, unnest(range(off, off + len)) AS at FROM writes), needed AS (SELECT DISTINCT hash FROM (SELECT c.file_id, c.seq, c.len, c.hash, count(b.at) AS n FROM chunks c LEFT JOIN bytes b ON b.file_id = c.file_id AND b.at >= c.off AND b.at < c.off + c.len GROUP BY ALL) WHERE n < len)"
 
 
 @query(o.query("SELECT DISTINCT hash FROM chunks WHERE hash NOT IN (SELECT hash FROM needed)", o.chunks(TEST, "doc"), _WRITES, _NEEDED))
@@ -785,6 +878,27 @@ def life_cycle(spark: SparkSession, d: str) -> DataFrame:
     return store.materialize().select("file_id", F.sha2("content", 256).alias("sha256"))
 
 
+@query(o.query("SELECT c.file_id, c.seq, c.hash, m.part FROM chunks c JOIN (SELECT hash, min(server) AS part FROM chunks GROUP BY hash) m ON m.hash = c.hash", o.chunks(TEST, "doc")))
+def chunk_merge(spark: SparkSession, d: str) -> DataFrame:
+    """A store filled by server and then merged: the partition that holds each reference's chunk."""
+    files = _doc(spark, d)
+    store = Store(spark, StoreConfig(root=f"{shared_dir(spark)}/store-{uuid.uuid4().hex}", container_bytes=256 << 10))
+    store.ingest(files, partitioning.by_column(chunking.regression(files, TEST), "server"))
+    jobs.reconcile_store(store)
+    held = store.table("containers").select("container_id", "voffset", "part")
+    return _hex(store.table("stubs").join(held, ["container_id", "voffset"]).select("file_id", "seq", "hash", "part"))
+
+
+@query(o.query("SELECT file_id, sha256(b) AS sha256 FROM files WHERE n > 0", o.files("doc")))
+def merged_store_reads(spark: SparkSession, d: str) -> DataFrame:
+    """Every file of a store that was filled by type and then merged, read back whole."""
+    files = _doc(spark, d)
+    store = Store(spark, StoreConfig(root=f"{shared_dir(spark)}/store-{uuid.uuid4().hex}", container_bytes=256 << 10))
+    store.ingest(files, partitioning.by_column(chunking.regression(files, TEST), "file_type"))
+    jobs.reconcile_store(store)
+    return store.materialize().select("file_id", F.sha2("content", 256).alias("sha256"))
+
+
 # -- policy and trace ----------------------------------------------------------------------------------------
 
 
@@ -897,6 +1011,18 @@ def stream_inline(spark: SparkSession, d: str) -> DataFrame:
     return _streamed(spark, d, inline=True)
 
 
+@query(o.query("SELECT file_id, sha256(b) AS sha256 FROM files WHERE n > 0", o.files("doc")))
+def stream_inline_store(spark: SparkSession, d: str) -> DataFrame:
+    """All documents deduplicated on the write path into a store, read back whole."""
+    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    files = _doc(spark, d).select("file_id", "server", "file_type", "content")
+    files.repartition(4, "file_id").write.parquet(f"{base}/in")
+    store = Store(spark, StoreConfig(root=f"{base}/store", container_bytes=256 << 10))
+    arriving = stream.arrivals(spark, f"{base}/in", "file_id string, server string, file_type string, content binary", JobConfig(max_files_per_trigger=2))
+    stream.run_once(arriving, stream.inline_store(store, TEST), f"{base}/checkpoint")
+    return store.materialize().select("file_id", F.sha2("content", 256).alias("sha256"))
+
+
 # -- throughput ----------------------------------------------------------------------------------------------
 
 
@@ -906,32 +1032,56 @@ def _clock(f: Callable[[], object]) -> float:
     return time.perf_counter() - began
 
 
-def sessions_of(files: DataFrame, p: ChunkParams, config: IndexConfig, parts: int) -> tuple[dict[str, float], dict[str, int]]:
-    """Seconds by activity and memory of one deduplication session. Each activity is a job of its own over
-    written tables, so shares are comparable; a production run fuses reading, chunking and hashing."""
+def sessions_of(files: DataFrame, p: ChunkParams, config: IndexConfig, parts: int) -> tuple[dict[str, float], dict[str, float]]:
+    """Seconds by activity, which sum to the wall time of one deduplication session from files to stored chunks, and what it held:
+    index bytes, log reads, lookups, and busy_seconds of all cores in chunking, hashing, lookups and compression.
+
+    Files are read, cut and hashed in one pass, and new chunks read, compressed and written in another; a pass's wall time is shared
+    out by the seconds that the workers spent, and what is left of it is reading or storing."""
+    spark = files.sparkSession
+    cores = spark.sparkContext.defaultParallelism
     seconds: dict[str, float] = {}
-    seconds["reading existing data"] = _clock(lambda: files.agg(F.sum(F.octet_length("content")), F.sum(F.crc32("content"))).collect())
-    seconds["hashing"] = _clock(lambda: files.select(F.sha2("content", 256).alias("h")).agg(F.max("h")).collect())
-    seconds["chunking"] = _clock(lambda: chunking.candidates(files, p).agg(F.count("*")).collect())
-    chunks = materialise(chunking.regression(files, p), "chunks")
-    part = partitioning.assign(chunks, PartitionPlan(count=parts, entry_bytes=config.entry_bytes)) if parts > 1 else chunks.withColumn("partition", F.lit("0"))
-    part = materialise(part, "parts")
-    held: dict[str, int] = {}
-
-    def look() -> None:
-        r = index.replay(part, config).agg(F.sum("index_bytes"), F.max("index_bytes"), F.sum("disk_reads"), F.sum("lookups")).first()
-        held.update(index_bytes=r[0], peak_bytes=r[1], disk_reads=r[2], lookups=r[3])
-
-    seconds["index lookup"] = _clock(look)
-    distinct = materialise(partitioning.within(part).drop("copies"), "phase-one")
-    log: list[DataFrame] = []
-    seconds["reconciliation"] = _clock(lambda: log.append(materialise(reconcile.shuffle_group(distinct), "log"))) if parts > 1 else 0.0
-    kept = reconcile.survivors(distinct, log[0]) if log else distinct
-    new = dedup.references(chunks).join(kept.select("hash").distinct(), "hash", "left_semi").filter("is_new").select("file_id", "off", "len", "hash")
-    bodies = materialise(compress.payloads(new, files), "bodies")
-    stored: list[DataFrame] = []
-    seconds["compression"] = _clock(lambda: stored.append(materialise(compress.encode(bodies, CompressConfig()), "stored")))
-    seconds["storing unique data"] = _clock(lambda: materialise(stored[0].sortWithinPartitions("hash"), "containers"))
+
+    def split(wall: float, rest: str, **spent: float) -> None:
+        inside = {k: min(v / cores, wall) for k, v in spent.items()}
+        scale = min(1.0, 0.98 * wall / max(sum(inside.values()), 1e-9))
+        for k, v in inside.items():
+            seconds[k.replace("_", " ")] = v * scale
+        seconds[rest] = wall - sum(inside.values()) * scale
+
+    began = time.perf_counter()
+    chunks = materialise(chunking.content_defined(files, p.but(backup=None), clock=True), "chunks")
+    wall = time.perf_counter() - began
+    cut, hashed = chunks.agg(F.sum("cut_s"), F.sum("hash_s")).first()
+    split(wall, "reading existing data", chunking=cut or 0.0, hashing=hashed or 0.0)
+    chunks = chunks.drop("cut_s", "hash_s")
+    held: dict[str, float] = {}
+
+    def look() -> DataFrame:
+        part = partitioning.assign(chunks, PartitionPlan(count=parts, entry_bytes=config.entry_bytes)) if parts > 1 else chunks.withColumn("partition", F.lit("0"))
+        r = index.replay(part, config).agg(F.sum("index_bytes"), F.max("index_bytes"), F.sum("disk_reads"), F.sum("lookups"), F.sum("seconds")).first()
+        held.update(index_bytes=r[0], peak_bytes=r[1], disk_reads=r[2], lookups=r[3], look_seconds=r[4])
+        return part
+
+    began = time.perf_counter()
+    distinct = partitioning.within(look()).drop("copies")
+    seconds["index lookup"] = time.perf_counter() - began
+    began = time.perf_counter()
+    if parts > 1:
+        distinct = materialise(distinct, "phase-one")
+        distinct = reconcile.survivors(distinct, reconcile.shuffle_group(distinct))
+    kept = distinct.select("loc")
+    if parts > 1:
+        kept = materialise(kept, "kept")
+    seconds["reconciliation"] = time.perf_counter() - began if parts > 1 else 0.0
+    began = time.perf_counter()
+    new = chunks.withColumn("loc", dedup.place(F.col("file_id"), F.col("seq"))).join(kept, "loc", "left_semi").select("file_id", "off", "len", "hash")
+    stored = materialise(compress.encode(compress.payloads(new, files), CompressConfig(), clock=True), "containers")
+    wall = time.perf_counter() - began
+    packed = stored.agg(F.sum("pack_s")).first()[0] or 0.0
+    split(wall, "storing unique data", compression=packed)
+    held["busy_seconds"] = (cut or 0.0) + (hashed or 0.0) + packed + held["look_seconds"]
+    held["wall_seconds"] = sum(seconds.values())
     return seconds, held
 
 
@@ -961,15 +1111,10 @@ def phase_shares(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def cpu_shares(spark: SparkSession, d: str) -> DataFrame:
-    """Processor time of index lookups as a share of one session's wall time, by configuration."""
-    files = materialise(_doc(spark, d), "files")
-    rows = []
-    for kind in ("full", "compact"):
-        part = materialise(partitioning.by_column(chunking.regression(files, TEST), "file_type"), "parts")
-        busy: list[float] = []
-        wall = _clock(lambda kind=kind, part=part, busy=busy: busy.append(index.replay(part, IndexConfig(kind=kind)).agg(F.sum("seconds")).first()[0]))
-        rows.append((kind, busy[0], wall, metrics.cpu_share(busy[0], wall)))
-    return spark.createDataFrame(rows, "config string, cpu_seconds double, wall_seconds double, cpu_share double")
+    """Busy seconds of chunking, hashing, lookups and compression as a share of all cores' time, by configuration."""
+    cores = spark.sparkContext.defaultParallelism
+    rows = [(f"{k}/{p}", h["busy_seconds"], h["wall_seconds"], cores, metrics.cpu_share(h["busy_seconds"], cores * h["wall_seconds"])) for k, p, _, _, h in _sessions(spark, d)]
+    return spark.createDataFrame(rows, "config string, cpu_seconds double, wall_seconds double, cores int, cpu_share double")
 
 
 @query()

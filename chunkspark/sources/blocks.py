@@ -73,6 +73,6 @@ def split(files: DataFrame, block: int, lead: int, tail: int) -> DataFrame:
 
 
 def binary_files(spark, path: str, server: str = "", file_type: str = "") -> DataFrame:
-    """Whole files of a folder as T1 rows (each fits in one cell)."""
+    """Whole files of a folder as T1 rows (each fits in one cell). Spark's source leaves empty files out."""
     raw = spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path)
     return raw.select(F.col("path").alias("file_id"), F.lit(server).alias("server"), F.lit(file_type).alias("file_type"), "path", F.col("modificationTime").alias("modified_at"), "content", F.col("length").alias("n_bytes"))

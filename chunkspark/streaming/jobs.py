@@ -11,6 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from chunkspark.operators import chunking, dedup
+from chunkspark.operators.store import Store
 from chunkspark.params import ChunkParams, JobConfig
 
 HASHES = "hash binary, len int, copies long, batch long"
@@ -50,6 +51,16 @@ def inline(sink: str, folder: str, params: ChunkParams) -> Callable[[DataFrame,
     return run
 
 
+def inline_store(store: Store, params: ChunkParams) -> Callable[[DataFrame, int], None]:
+    """Deduplication on the write path: a batch's files are acknowledged once the store holds their new chunks and their stubs.
+    A batch that is run again finds its chunks in the store and writes the same stubs."""
+
+    def run(files: DataFrame, batch: int) -> None:
+        store.ingest(files, chunking.regression(files, params))
+
+    return run
+
+
 def arrivals(spark: SparkSession, folder: str, schema: str, job: JobConfig) -> DataFrame:
     """A stream of Parquet files, throttled to some files per trigger."""
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", job.max_files_per_trigger).parquet(folder)
