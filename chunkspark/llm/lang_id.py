@@ -5,7 +5,7 @@ the longest length at which any of its grams is known.
 A word is a run of letters and the marks that go with them; digits and number signs are none. Words are counted in
 Spark over a sample of labelled documents, at most about `max_fit_docs` of them: each language gets an equal share,
 drawn by a hash of id and text, and a language with fewer documents is taken whole. This sample is the only
-bound: all of its words and grams are learned. The model is one matrix of 4-byte scores and a row number per word or gram.
+bound: all of its words and grams are learned, and counted in Spark.
 
 Defined cases: a null text or one without a letter is `und` with score 0, as is every text without
 training rows; ties go to the language that is first by name; rows with a null lang aren't learned
@@ -13,15 +13,16 @@ from, and rows that repeat id, text and lang are learned once; extra columns are
 
 from __future__ import annotations
 
-from array import array
 from collections import Counter
 from collections.abc import Iterable, Iterator
-from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
 import regex
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
+
+from chunkspark.session import discard, materialise
 
 #: Bound of the training sample.
 MAX_FIT_DOCS = 12_000
@@ -39,47 +40,53 @@ def grams(word: str, n: int) -> list[str]:
     return [padded[i : i + n] for i in range(len(padded) - n + 1)]
 
 
-@dataclass(frozen=True)
 class Model:
-    """langs; per table (words, then grams of 1, 2... characters) the rows of `logs` that hold their log frequencies."""
-
-    langs: tuple[str, ...]
-    words: dict[str, int]
-    grams: tuple[dict[str, int], ...]
-    logs: np.ndarray
+    """langs; the known keys (words, then grams of 1, 2... characters), and for each key a row of log frequencies in `logs`.
+
+    Look-up tables are made where they are first used, so what is sent to the executors is Arrow strings and one matrix."""
+
+    def __init__(self, langs: tuple[str, ...], keys: tuple[pa.Array, ...], counts: np.ndarray, smooth: float = 0.5):
+        """counts: a row for each key of all of `keys`, a column for each language."""
+        self.langs, self.keys = langs, keys
+        logs, at = [np.zeros((0, len(langs)), np.float32)], 0
+        for own in keys:
+            held = counts[at : at + len(own)]
+            logs.append(np.log((held + smooth) / (held.sum(axis=0) + smooth * len(own))).astype(np.float32))
+            at += len(own)
+        self.logs = np.concatenate(logs)
+
+    @cached_property
+    def places(self) -> tuple[dict[str, int], ...]:
+        out, at = [], 0
+        for own in self.keys:
+            out.append(dict(zip(own.to_pylist(), range(at, at + len(own)), strict=True)))
+            at += len(own)
+        return tuple(out)
 
     def word(self, w: str) -> np.ndarray:
         """Log score of one word in each language."""
-        known = self.words.get(w)
+        words, *parts = self.places
+        known = words.get(w)
         if known is not None:
             return self.logs[known]
         for n in range(LONGEST, 0, -1):
-            found = [i for g in grams(w, n) if (i := self.grams[n - 1].get(g)) is not None]
+            found = [i for g in grams(w, n) if (i := parts[n - 1].get(g)) is not None]
             if found:
                 return self.logs[found].mean(axis=0, dtype=np.float64)
         return np.zeros(len(self.langs))
 
 
-def build(rows: Iterable[tuple[str, str, int]], smooth: float = 0.5) -> Model:
-    """rows: (lang, word, count)."""
+def build(rows: Iterable[tuple[str, str, int]]) -> Model:
+    """rows: (lang, word, count). The model of a few words, as `train` counts them in Spark."""
     rows = list(rows)
-    langs = tuple(sorted({r[0] for r in rows}))
-    at = {k: i for i, k in enumerate(langs)}
-    tables, blocks, base = [], [], 0
-    for k in range(LONGEST + 1):
-        table: dict[str, int] = {}
-        slot, column, count = array("q"), array("q"), array("q")
-        for lang, w, n in rows:
-            for g in grams(w, k) if k else (w,):
-                slot.append(table.setdefault(g, len(table)))
-                column.append(at[lang])
-                count.append(n)
-        place = np.array(slot, np.int64) * len(langs) + np.array(column, np.int64)
-        held = np.bincount(place, np.array(count, np.int64), len(table) * len(langs)).reshape(len(table), len(langs))
-        blocks.append(np.log((held + smooth) / (held.sum(axis=0) + smooth * len(table))).astype(np.float32))
-        tables.append({g: i + base for g, i in table.items()})
-        base += len(table)
-    return Model(langs, tables[0], tuple(tables[1:]), np.concatenate(blocks) if rows else np.zeros((0, 0), np.float32))
+    langs = sorted({r[0] for r in rows})
+    tables: list[dict[str, np.ndarray]] = [{} for _ in range(LONGEST + 1)]
+    for lang, w, n in rows:
+        for k, table in enumerate(tables):
+            for g in grams(w, k) if k else [w]:
+                table.setdefault(g, np.zeros(len(langs)))[langs.index(lang)] += n
+    counts = [v for t in tables for v in t.values()]
+    return Model(tuple(langs), tuple(pa.array(list(t), pa.string()) for t in tables), np.array(counts).reshape(len(counts), len(langs)))
 
 
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -111,10 +118,34 @@ def sample(docs: DataFrame, max_fit_docs: int = MAX_FIT_DOCS) -> DataFrame:
     return picked.filter(F.shiftrightunsigned("h", 32) < F.col("upto")).dropDuplicates(["lang", "h"]).select("lang", "text")
 
 
+def _keys(word: Column) -> Column:
+    """Array of (k, key): the word itself (k = 0) and its grams of k characters."""
+    padded = F.concat(F.lit("_"), word, F.lit("_"))
+
+    def cut(text: Column, k: int) -> Column:
+        starts = F.sequence(F.lit(1), F.greatest(F.length(text) - (k - 1), F.lit(1)))
+        every = F.transform(starts, lambda i: F.struct(F.lit(k).alias("k"), F.substr(text, i, F.lit(k)).alias("key")))
+        return F.filter(every, lambda x: F.length(x["key"]) == k)
+
+    return F.concat(F.array(F.struct(F.lit(0).alias("k"), word.alias("key"))), *[cut(padded if k > 1 else word, k) for k in range(1, LONGEST + 1)])
+
+
 def train(docs: DataFrame, max_fit_docs: int = MAX_FIT_DOCS) -> Model:
     """Learn from the text and lang of docs."""
     counted = sample(docs, max_fit_docs).mapInArrow(_counted, "lang string, word string, n long")
-    return build(map(tuple, counted.groupBy("lang", "word").agg(F.sum("n").alias("n")).orderBy("lang", "word").collect()))
+    words_ = materialise(counted.groupBy("lang", "word").agg(F.sum("n").alias("n")), "words")
+    langs = sorted(r[0] for r in words_.select("lang").distinct().collect())
+    each = words_.select("lang", "n", F.explode(_keys(F.col("word"))).alias("x")).select("lang", "n", "x.k", "x.key")
+    counts = [F.coalesce(F.sum(F.when(F.col("lang") == x, F.col("n"))), F.lit(0)).alias(f"n{i}") for i, x in enumerate(langs)]
+    if not langs:
+        return build([])
+    held = each.groupBy("k", "key").agg(*counts).orderBy("k", "key").toArrow()
+    discard(words_)
+    k = held.column("k").to_numpy()
+    keys = held.column("key").combine_chunks()
+    edges = np.searchsorted(k, np.arange(LONGEST + 2))
+    parts = tuple(pa.concat_arrays([keys[a:b]]) for a, b in zip(edges.tolist(), edges[1:].tolist(), strict=False))
+    return Model(tuple(langs), parts, np.stack([held.column(f"n{i}").to_numpy() for i in range(len(langs))], axis=1))
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
