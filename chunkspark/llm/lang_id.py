@@ -26,6 +26,8 @@ from chunkspark.session import discard, materialise
 
 #: Bound of the training sample.
 MAX_FIT_DOCS = 12_000
+#: Languages, one short row each, that are broadcast; more are joined by shuffle.
+BROADCAST_LANGS = 10_000
 LONGEST = 4
 _WORD = regex.compile(r"\p{L}[\p{L}\p{M}]*")
 _CACHE = 300_000
@@ -110,11 +112,13 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def sample(docs: DataFrame, max_fit_docs: int = MAX_FIT_DOCS) -> DataFrame:
     """(lang, text) of at most about max_fit_docs different rows of docs, an equal share for each language."""
     rows = docs.filter("lang is not null and text is not null").select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"), F.xxhash64("doc_id", "text").alias("h"))
-    sizes = rows.groupBy("lang").agg(F.approx_count_distinct("h").alias("n"))
-    quota = max_fit_docs / max(1, sizes.count())
+    sizes = materialise(rows.groupBy("lang").agg(F.approx_count_distinct("h").alias("n")), "languages")
+    n_langs = sizes.count()
+    quota = max_fit_docs / max(1, n_langs)
     # The share of hashes to take, in steps of 2^-32.
     share = F.least(F.lit(1.0), F.lit(quota) / F.col("n"))
-    picked = rows.join(sizes.select(F.col("lang").alias("l"), (share * (1 << 32)).cast("long").alias("upto")), F.col("lang") == F.col("l"))
+    upto = sizes.select(F.col("lang").alias("l"), (share * (1 << 32)).cast("long").alias("upto"))
+    picked = rows.join(F.broadcast(upto) if n_langs <= BROADCAST_LANGS else upto, F.col("lang") == F.col("l"))
     return picked.filter(F.shiftrightunsigned("h", 32) < F.col("upto")).dropDuplicates(["lang", "h"]).select("lang", "text")
 
 
