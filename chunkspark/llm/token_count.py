@@ -154,29 +154,31 @@ _ARROW_LEAVES = pa.list_(pa.struct([("chars", pa.int64()), ("tokens", pa.int64()
 EDITS = "array<struct<at:long,drop:long,put:string>>"
 
 
-def _run(rows: DataFrame, ranks_file: str, pattern: str, known: bool) -> DataFrame:
-    """(doc_id, text, n_chars, n_tokens, n_segments, edited_text, edited_chars, edited_tokens, recoded_chars, leaves) of rows
-    (doc_id, text, edits, leaves)."""
+def _run(rows: DataFrame, ranks_file: str, pattern: str, known: bool, keep: bool = True) -> DataFrame:
+    """(doc_id, n_chars, n_tokens, n_segments, edited_chars, edited_tokens, recoded_chars, and if keep the edited text and its
+    leaves) of rows (doc_id, text, edits, leaves)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         count = encoder(ranks_file, pattern)
         for batch in batches:
-            for i in range(len(batch)):  # a row at a time: a text may be very long
+            done = []
+            for i in range(len(batch)):
                 text = batch.column(1)[i].as_py() or ""
                 leaves = [(n["chars"], n["tokens"]) for n in batch.column(3)[i].as_py() or ()] if known else None
                 tree = SumTree(text, count, leaves or None)
                 tokens, segments, before = tree.tokens, sum(1 for _ in tree.leaves()), tree.encoded
                 for e in batch.column(2)[i].as_py() or ():
                     tree.edit(e["at"] or 0, e["drop"] or 0, e["put"] or "")
-                held = list(tree.leaves())
-                counts = (len(text), tokens, segments, tree.root.chars, tree.tokens, tree.encoded - before)
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(i, 1), pa.array(["".join(n.text for n in held)], pa.string()), *(pa.array([c], pa.int64()) for c in counts), pa.array([[{"chars": n.chars, "tokens": n.tokens} for n in held]], _ARROW_LEAVES)],
-                    ["doc_id", "text", *_NAMES, "leaves"],
-                )
+                done.append((len(text), tokens, segments, tree.root.chars, tree.tokens, tree.encoded - before))
+                if keep:  # a row at a time: a text may be very long
+                    held = list(tree.leaves())
+                    own = [pa.array(["".join(n.text for n in held)], pa.string()), pa.array([[{"chars": n.chars, "tokens": n.tokens} for n in held]], _ARROW_LEAVES)]
+                    yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, 1), *(pa.array([c], pa.int64()) for c in done.pop()), *own], ["doc_id", *_NAMES, "text", "leaves"])
+            if done:
+                yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in zip(*done, strict=True))], ["doc_id", *_NAMES])
 
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return rows.select("doc_id", "text", "edits", "leaves").mapInArrow(run, f"doc_id {kind}, text string, " + ", ".join(f"{n} long" for n in _NAMES) + f", leaves {_LEAVES}")
+    return rows.select("doc_id", "text", "edits", "leaves").mapInArrow(run, f"doc_id {kind}, " + ", ".join(f"{n} long" for n in _NAMES) + (f", text string, leaves {_LEAVES}" if keep else ""))
 
 
 _NAMES = ("n_chars", "n_tokens", "n_segments", "edited_chars", "edited_tokens", "recoded_chars")
@@ -206,4 +208,4 @@ def recounted(docs: DataFrame, ranks_file: str, pattern: str, edits: Column | Ca
     edits: a column of EDITS over docs (or a function that makes it), applied in turn; recoded_chars are the characters encoded again for them."""
     edits = edits if isinstance(edits, Column) else edits()
     rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), edits.cast(EDITS).alias("edits"), F.lit(None).cast(_LEAVES).alias("leaves"))
-    return _run(rows, ranks_file, pattern, False).select("doc_id", *_NAMES)
+    return _run(rows, ranks_file, pattern, False, keep=False)
