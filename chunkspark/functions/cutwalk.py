@@ -8,6 +8,7 @@ level wins, at its latest position (reg1, reg2, ...); else the cut is forced at
 from __future__ import annotations
 
 from bisect import bisect_left, bisect_right
+from collections.abc import Iterable
 
 import numpy as np
 
@@ -49,36 +50,49 @@ def indexed(n: int, positions: np.ndarray, level: np.ndarray, params: ChunkParam
     return out
 
 
-def streaming(n: int, candidates: list[tuple[int, int]], params: ChunkParams) -> list[Cut]:
-    """The same cuts in one forward pass that remembers only the last position of each level."""
-    relaxed = 1 if params.backup is not None else params.levels
-    out: list[Cut] = []
-    last = [0] * (relaxed + 1)
-    smin, smax = params.smin, params.smax if params.smax is not None else n + 1
-    s, i = 0, 0
+class Walk:
+    """The same cuts in one forward pass that remembers only the last position of each level, so candidates can come in
+    parts and a file of any size takes constant memory."""
 
-    def relax(upto: int) -> None:
+    def __init__(self, n: int, params: ChunkParams):
+        self.n = n
+        self.low = max(params.smin, 1)
+        self.smin, self.smax = params.smin, params.smax if params.smax is not None else n + 1
+        self.last = [0] * ((1 if params.backup is not None else params.levels) + 1)
+        self.start = 0
+
+    def _relax(self, upto: int, out: list[Cut]) -> None:
         """Cut as long as smax bytes have gone by before `upto` without a full match."""
-        nonlocal s
-        while upto > s + smax and n - s > smax:
-            k = next((k for k in range(1, relaxed + 1) if last[k] >= s + max(smin, 1)), None)
-            at = s + smax if k is None else last[k]
-            out.append((s, at - s, "forced" if k is None else f"reg{k}", -1 if k is None else k))
-            s = at
-
-    while i < len(candidates):
-        p, level = candidates[i]
-        relax(p)
-        if n - s > smin and p - s >= max(smin, 1):
-            if level == 0:
-                out.append((s, p - s, "full", 0))
-                s = p
+        while upto > self.start + self.smax and self.n - self.start > self.smax:
+            k = next((k for k in range(1, len(self.last)) if self.last[k] >= self.start + self.low), None)
+            at = self.start + self.smax if k is None else self.last[k]
+            out.append((self.start, at - self.start, "forced" if k is None else f"reg{k}", -1 if k is None else k))
+            self.start = at
+
+    def feed(self, candidates: Iterable[tuple[int, int]]) -> list[Cut]:
+        """The cuts that these candidates, later than all before, decide. A repeated candidate changes nothing."""
+        out: list[Cut] = []
+        for p, level in candidates:
+            if p > self.start + self.smax:
+                self._relax(p, out)
+            if level == 0 and p - self.start >= self.low and self.n - self.start > self.smin:
+                out.append((self.start, p - self.start, "full", 0))
+                self.start = p
             else:
-                last[level] = p
-        else:
-            last[level] = p
-        i += 1
-    relax(n + smax + 1)
-    if s < n:
-        out.append((s, n - s, "eof", -1))
-    return out
+                self.last[level] = p
+        return out
+
+    def finish(self) -> list[Cut]:
+        """The cuts that are left at the end of the file."""
+        out: list[Cut] = []
+        self._relax(self.n + self.smax + 1, out)
+        if self.start < self.n:
+            out.append((self.start, self.n - self.start, "eof", -1))
+            self.start = self.n
+        return out
+
+
+def streaming(n: int, candidates: list[tuple[int, int]], params: ChunkParams) -> list[Cut]:
+    """The cuts of a whole list of candidates by `Walk`."""
+    walk = Walk(n, params)
+    return walk.feed(candidates) + walk.finish()

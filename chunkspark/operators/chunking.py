@@ -11,8 +11,8 @@ import time
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F
 
 from chunkspark.functions import cutwalk
@@ -126,63 +126,93 @@ def whole_file(files: DataFrame) -> DataFrame:
     )
 
 
+def _matches(data: np.ndarray, offsets: np.ndarray, params: ChunkParams) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(position, level, row) of every match whose window lies within one row."""
+    at, level = levels(rabin(data, params.window, params.degree), params)
+    at = at + params.window
+    owner = np.searchsorted(offsets, at - 1, "right") - 1
+    inside = at - offsets[owner] >= params.window
+    return at[inside], level[inside], owner[inside]
+
+
 def candidates(files: DataFrame, params: ChunkParams) -> DataFrame:
     """(file_id, pos, level): every place where the pattern or a relaxed suffix matches."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row, data, offsets in _pieces(batch.column(1)):
-                at, level = levels(rabin(data, params.window, params.degree), params)
-                at = at + params.window
-                owner = np.searchsorted(offsets, at - 1, "right") - 1
-                inside = at - offsets[owner] >= params.window
-                at, level, owner = at[inside], level[inside], owner[inside]
+                at, level, owner = _matches(data, offsets, params)
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(owner + row)), pa.array(at - offsets[owner], pa.int64()), pa.array(level, pa.int32())], ["file_id", "pos", "level"])
 
     return files.select("file_id", "content").mapInArrow(run, "file_id string, pos long, level int")
 
 
 _WALKED = "file_id string, server string, file_type string, seq int, off long, len int, cut_kind string, level int"
+_ARROW_WALKED = pa.schema([("file_id", pa.string()), ("server", pa.string()), ("file_type", pa.string()), ("seq", pa.int32()), ("off", pa.int64()), ("len", pa.int32()), ("cut_kind", pa.string()), ("level", pa.int32())])
 
 
 def blocked(blocks: DataFrame, params: ChunkParams) -> DataFrame:
     """Chunks of files that come in blocks: file_id, server, file_type, n_bytes, block_no, block_off, bytes,
     lead (the window - 1 bytes before) and tail (the smax bytes after).
 
-    Blocks are fingerprinted in parallel. Only candidates (one per 2^(bits - levels) bytes) are shuffled
-    by file for the walk; the block that holds a chunk's start then hashes it from its own bytes and
-    tail, so content is never shuffled when the cut lists are small enough to broadcast."""
+    Blocks are fingerprinted in parallel. Only candidates (one per 2^(bits - levels) bytes) are shuffled by file and sorted;
+    the walk takes them in order with constant memory, however large the file. The block that holds a chunk's start then
+    hashes it from its own bytes and tail, so content is never shuffled when the cut lists are small enough to broadcast."""
     if params.smax is None:
         raise ValueError("smax: blocked chunking needs a maximum size")
-    rows = blocks.select("file_id", "server", "file_type", "n_bytes", "block_off", "bytes", "lead")
+    who = ["file_id", "server", "file_type"]
+    lead = F.coalesce("lead", F.lit(b""))
+    rows = blocks.select(*who, "n_bytes", (F.col("block_off") - F.octet_length(lead)).alias("base"), F.concat(lead, F.coalesce("bytes", F.lit(b""))).alias("bytes"))
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            index, pos, level = [], [], []
-            for i in range(len(batch)):
-                lead, own = batch.column(6)[i].as_py() or b"", batch.column(5)[i].as_py() or b""
-                at, k = levels(rabin(np.frombuffer(lead + own, np.uint8), params.window, params.degree), params)
-                index += [i] * (len(at) + 1)
-                pos += [*(at + params.window - len(lead) + batch.column(4)[i].as_py()).tolist(), 0]
-                level += [*k.tolist(), -1]  # the last row carries the file's size even where nothing matches
-            take = pa.array(index, pa.int64())
-            yield pa.RecordBatch.from_arrays([*(batch.column(c).take(take) for c in range(4)), pa.array(pos, pa.int64()), pa.array(level, pa.int32())], ["file_id", "server", "file_type", "n_bytes", "pos", "level"])
+            base = batch.column(4).to_numpy(zero_copy_only=False)
+            for row, data, offsets in _pieces(batch.column(5)):
+                at, level, owner = _matches(data, offsets, params)
+                rows = np.arange(row, row + len(offsets) - 1)  # each block also has a row of level -1, which carries the file's size even where nothing matches
+                take = pa.array(np.concatenate([rows, owner + row]))
+                pos = np.concatenate([np.zeros(len(rows), np.int64), at - offsets[owner] + base[owner + row]])
+                yield pa.RecordBatch.from_arrays(
+                    [*(batch.column(c).take(take) for c in range(4)), pa.array(pos, pa.int64()), pa.array(np.concatenate([np.full(len(rows), -1), level]), pa.int32())],
+                    [*who, "n_bytes", "pos", "level"],
+                )
 
     found = rows.mapInArrow(find, "file_id string, server string, file_type string, n_bytes long, pos long, level int")
 
-    def walk(pdf: pd.DataFrame) -> pd.DataFrame:
-        own = pdf[pdf.level >= 0].drop_duplicates("pos").sort_values("pos")
-        cuts = cutwalk.indexed(int(pdf.n_bytes.iloc[0]), own.pos.to_numpy(), own.level.to_numpy(), params)
-        out = pd.DataFrame(cuts, columns=["off", "len", "cut_kind", "level"])
-        for c in ("file_id", "server", "file_type"):
-            out[c] = pdf[c].iloc[0]
-        out["seq"] = range(len(out))
-        return out[[x.split()[0] for x in _WALKED.split(", ")]]
-
-    walked = found.groupBy("file_id").applyInPandas(walk, _WALKED)
-    # All blocks but a file's last have one size, so a chunk's block follows from its offset: no join of cuts with blocks by range.
-    size = blocks.agg(F.max(F.octet_length("bytes"))).first()[0] or 1
-    placed = walked.withColumn("block_no", F.floor(F.col("off") / size).cast("int"))
+    def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, walker, seq = (), None, 0
+
+        def done(cuts: list[cutwalk.Cut]) -> list[tuple]:
+            nonlocal seq
+            seq += len(cuts)
+            return [(*own, seq - len(cuts) + i, *c) for i, c in enumerate(cuts)]
+
+        def packed(out: list[tuple]) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], f.type) for i, f in enumerate(_ARROW_WALKED)], schema=_ARROW_WALKED)
+
+        for batch in batches:
+            out: list[tuple] = []
+            runs = pc.run_end_encode(batch.column(0))
+            begin = 0
+            for file_id, end in zip(runs.values.to_pylist(), runs.run_ends.to_pylist(), strict=True):
+                if walker is None or own[0] != file_id:
+                    if walker is not None:
+                        out += done(walker.finish())
+                    own, seq = (file_id, batch.column(1)[begin].as_py(), batch.column(2)[begin].as_py()), 0
+                    walker = cutwalk.Walk(batch.column(3)[begin].as_py(), params)
+                pos, level = (batch.column(c).slice(begin, end - begin).to_numpy(zero_copy_only=False) for c in (4, 5))
+                real = level >= 0
+                out += done(walker.feed(zip(pos[real].tolist(), level[real].tolist(), strict=True)))
+                begin = end
+            yield packed(out)
+        if walker is not None:
+            yield packed(done(walker.finish()))
+
+    walked = found.repartition("file_id").sortWithinPartitions("file_id", "pos").mapInArrow(walk, _WALKED)
+    # All blocks but a file's last have one size, so a chunk's block follows from its offset: no join of cuts with blocks by
+    # range. A second block's offset tells the size without a look at the bytes; where no file has one, every chunk is in block 0.
+    size = blocks.filter("block_no > 0").agg(F.max(F.expr("block_off div block_no"))).first()[0] or 1 << 62
+    placed = walked.withColumn("block_no", F.expr(f"cast(off div {size}L as int)"))
     lists = placed.groupBy("file_id", "block_no").agg(F.collect_list(F.struct("seq", "off", "len", "cut_kind", "level")).alias("cuts"))
     held = blocks.select("file_id", "server", "file_type", "block_no", "block_off", F.concat("bytes", F.coalesce("tail", F.lit(b""))).alias("all")).join(lists, ["file_id", "block_no"])
     each = held.select("file_id", "server", "file_type", "block_off", "all", F.explode("cuts").alias("c"))

@@ -22,7 +22,6 @@ import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
-import pandas as pd
 import pyarrow as pa
 from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
@@ -30,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 from chunkspark.operators import compress, dedup
 from chunkspark.params import StoreConfig
 from chunkspark.schema import EXTENTS
-from chunkspark.session import materialise
+from chunkspark.session import discard, materialise
 
 SCHEMAS = {
     "containers": "container_id int, generation int, voffset long, part string, hash binary, len int, stored_len int, codec string, payload binary",
@@ -69,7 +68,10 @@ class Store:
 
     def table(self, name: str) -> DataFrame:
         paths = self.tables()[1].get(name)
-        return self.spark.read.schema(SCHEMAS[name]).parquet(*paths) if paths else self.spark.createDataFrame([], SCHEMAS[name])
+        if paths:
+            return self.spark.read.schema(SCHEMAS[name]).parquet(*paths)
+        kinds = [c.split() for c in SCHEMAS[name].split(", ")]  # a filter that is known to be false, so that joins with an empty table leave the plan
+        return self.spark.range(1).select(*[F.lit(None).cast(kind).alias(c) for c, kind in kinds]).filter(F.lit(False))
 
     def commit(self, add: dict[str, DataFrame] | None = None, put: dict[str, DataFrame] | None = None, bins: list[int] | None = None) -> int:
         """Write rows to add to tables and tables to put in place of old ones, then name the new version. bins: the only
@@ -82,7 +84,7 @@ class Store:
                 old = where.get(name, []) if keep else []
                 rows = frame.select(*[c.split()[0] for c in SCHEMAS[name].split(", ")])
                 if name == "containers":
-                    rows.withColumn("bin", F.floor(F.col("container_id") / BIN)).write.mode("overwrite").partitionBy("bin").parquet(path)
+                    rows.withColumn("bin", F.floor(F.col("container_id") / BIN)).sortWithinPartitions("bin", "container_id", "voffset").write.mode("overwrite").partitionBy("bin").parquet(path)
                     if not keep and bins is not None:
                         old = [p for p in where.get(name, []) if int(_bin(p)) not in bins]
                     where[name] = [*old, *self._folders(path)]
@@ -106,22 +108,29 @@ class Store:
         ranges are dropped, as `files` holds them by now."""
         if "partition" not in chunks.columns:
             chunks = chunks.withColumn("partition", F.lit(""))
-        refs = dedup.references(dedup.ordered(chunks), "partition").withColumnRenamed("partition", "part")
+        # Files are read, cut and hashed once: what follows uses this table of chunk metadata.
+        chunks = materialise(chunks, "chunks")
+        refs = materialise(dedup.references(dedup.ordered(chunks), "partition").withColumnRenamed("partition", "part"), "refs")
+        discard(chunks)
         held = self.table("containers").select("part", "hash", "container_id", "voffset")
         new = refs.filter("is_new").join(held, ["part", "hash"], "left_anti").select("file_id", "off", "len", "part", "hash")
-        base = (held.agg(F.max("container_id")).first()[0] if not held.isEmpty() else None) or 0
+        base = held.agg(F.max("container_id")).first()[0] or 0
         placed = materialise(self._placed(compress.encode(compress.payloads(new, files), self.config.compress), base + 1), "placed")
         where = held.unionByName(placed.select("part", "hash", "container_id", "voffset"))
         stubs = refs.select("file_id", "seq", "off", "len", "part", "hash").join(where, ["part", "hash"])
-        add = {"containers": placed.withColumn("generation", F.lit(0)).sortWithinPartitions("container_id", "voffset")}
+        add = {"containers": placed.withColumn("generation", F.lit(0))}
         if "modified_at" in files.columns:
             add["files"] = files
         old = self.table("stubs")
         if old.isEmpty():
-            return self.commit(add | {"stubs": stubs})
+            version = self.commit(add | {"stubs": stubs})
+            discard(refs)
+            return version
         done = files.select("file_id").distinct()
         put = {"stubs": old.join(done, "file_id", "left_anti").unionByName(stubs, allowMissingColumns=True), "extents": self.table("extents").join(done, "file_id", "left_anti")}
-        return self.commit(add, put)
+        version = self.commit(add, put)
+        discard(refs)
+        return version
 
     def _placed(self, stored: DataFrame, base: int) -> DataFrame:
         """Container and offset of each chunk: a running sum of stored bytes inside shards. A shard is a slice
@@ -152,17 +161,30 @@ class Store:
         over = self.table("extents").join(asked, "file_id").filter((F.col("off") < end) & (F.col("off") + F.col("len") > F.col("from")))
         every = pieces.select("file_id", "from", "size", "off", F.col("payload").alias("bytes"), F.lit(-1).cast("long").alias("write_seq")).unionByName(over.select("file_id", "from", "size", "off", "bytes", "write_seq"))
 
-        def build(pdf: pd.DataFrame) -> pd.DataFrame:
-            start, size = int(pdf["from"].iloc[0]), int(pdf["size"].iloc[0])
-            out, top = bytearray(size), 0
-            for off, data in pdf.sort_values(["write_seq", "off"])[["off", "bytes"]].itertuples(index=False):
-                a, b = max(start, off), min(start + size, off + len(data))
-                if a < b:
-                    out[a - start : b - start] = data[a - off : b - off]
-                    top = max(top, b - start)
-            return pd.DataFrame([{"file_id": pdf["file_id"].iloc[0], "from": start, "size": size, "content": bytes(out[:top])}])
-
-        return every.groupBy("file_id", "from", "size").applyInPandas(build, "file_id string, `from` long, size long, content binary")
+        def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            asked, out, top = None, bytearray(), 0
+
+            def packed(done: list[tuple]) -> pa.RecordBatch:
+                return pa.RecordBatch.from_arrays([pa.array([r[i] for r in done], k) for i, k in enumerate((pa.string(), pa.int64(), pa.int64(), pa.binary()))], ["file_id", "from", "size", "content"])
+
+            for batch in batches:
+                done = []
+                for file_id, start, size, off, data in zip(*(c.to_pylist() for c in batch.columns[:5]), strict=True):
+                    if asked != (file_id, start, size):
+                        if asked is not None:
+                            done.append((*asked, bytes(out[:top])))
+                        asked, out, top = (file_id, start, size), bytearray(size), 0
+                    a, b = max(start, off), min(start + size, off + len(data))
+                    if a < b:
+                        out[a - start : b - start] = data[a - off : b - off]
+                        top = max(top, b - start)
+                yield packed(done)
+            if asked is not None:
+                yield packed([(*asked, bytes(out[:top]))])
+
+        # Pieces of a request are neighbours in a sorted partition, so one request's bytes and one batch are all that a task holds.
+        pieces = every.repartition("file_id", "from", "size").sortWithinPartitions("file_id", "from", "size", "write_seq", "off")
+        return pieces.mapInArrow(build, "file_id string, `from` long, size long, content binary")
 
     def _bodies(self, refs: DataFrame) -> DataFrame:
         """(container_id, voffset, payload) of the chunks that refs name, decoded. Only their containers are read, if a plan can
