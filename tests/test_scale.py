@@ -5,9 +5,11 @@ from __future__ import annotations
 import random
 import time
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from chunkspark.functions import cutwalk
 from chunkspark.operators import chunking, dedup, index, jobs, partitioning, reconcile
 from chunkspark.operators.store import BIN, Store
 from chunkspark.params import TEST, IndexConfig, PartitionPlan, PolicyConfig, StoreConfig
@@ -201,3 +203,39 @@ def test_a_session_s_shares_sum_to_its_wall_time(spark, sf):
     wall = time.perf_counter() - began
     assert abs(sum(seconds.values()) - held["wall_seconds"]) < 1e-6 and held["wall_seconds"] <= wall
     assert sum(seconds.values()) > 0.6 * wall and all(v >= 0 for v in seconds.values())
+
+
+def test_a_walk_takes_candidates_in_parts():
+    r = random.Random(5)
+    for smax, backup in ((512, None), (512, 2), (300, None)):
+        p = TEST.but(smax=smax, backup=backup, levels=0 if backup else 4)
+        found = sorted({(r.randrange(1, 20000)): r.randrange(2 if backup else 5) for _ in range(900)}.items())
+        whole, parts = cutwalk.streaming(20000, found, p), cutwalk.Walk(20000, p)
+        out, at = [], 0
+        while at < len(found):
+            step = r.randrange(1, 40)
+            out += parts.feed(found[max(0, at - 1) : at + step])  # the last one again, as neighbouring blocks may repeat it
+            at += step
+        assert out + parts.finish() == whole
+        assert whole == cutwalk.indexed(20000, np.array([c[0] for c in found]), np.array([c[1] for c in found]), p)
+
+
+def test_blocks_and_ranges_run_over_many_batches(spark, tmp_path):
+    """Files and requests that begin in one Arrow batch and end in another."""
+    store, files = filled(spark, tmp_path / "s", n=12)
+    files = files.unionByName(spark.createDataFrame([("empty", "s0", "t0", b""), ("none", "s0", "t0", None), ("short", "s0", "t0", b"x")], FILES))
+    whole = chunking.regression(files, TEST)
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "3")
+    try:
+        cut = chunking.blocked(blocks.split(files, 700, TEST.window - 1, TEST.smax), TEST)
+        columns = ["file_id", "server", "file_type", "seq", "off", "len", "hash", "cut_kind", "level"]
+        assert sorted(map(repr, cut.select(columns).collect())) == sorted(map(repr, whole.select(columns).collect()))
+        store.ingest(files, whole)
+        store.write_range(spark.createDataFrame([("f003", 400, b"z" * 900, 1), ("f003", 600, b"y" * 50, 2)], "file_id string, off long, bytes binary, write_seq long"))
+        want = {k: v for k, v in ((r["file_id"], bytes(r["content"] or b"")) for r in files.collect()) if v}
+        want["f003"] = want["f003"][:400] + b"z" * 200 + b"y" * 50 + b"z" * 650 + want["f003"][1300:]
+        assert contents(store.materialize()) == want
+    finally:
+        spark.conf.set(key, before)
